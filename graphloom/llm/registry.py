@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import tokens
+from . import mixing, quality, simhash, tokens
 from .common import table
 
 
@@ -16,8 +16,20 @@ def op10_token_counts(spark, sf_dir):
     return tokens.count_tokens(table(spark, sf_dir, "documents"), _tokenizer("word_bpe_49k.json"), limit=2048)
 
 
+def op1_mixing(spark, sf_dir):
+    return mixing.mix(table(spark, sf_dir, "documents"))
+
+
+def op5_quality(spark, sf_dir):
+    return quality.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op7_simhash(spark, sf_dir):
+    return simhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def queries():
-    return {"op10_token_counts": op10_token_counts}
+    return {"op1_mixing": op1_mixing, "op5_quality": op5_quality, "op7_simhash": op7_simhash, "op10_token_counts": op10_token_counts}
 
 
 def oracle_sql():
