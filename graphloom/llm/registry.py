@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import mixing, quality, simhash, substring, tokens
+from . import mixing, neighbours, quality, simhash, substring, tokens
 from .common import table
 
 
@@ -32,8 +32,12 @@ def op8_substring(spark, sf_dir):
     return substring.remove_repeats(table(spark, sf_dir, "documents"))
 
 
+def op9_neighbours(spark, sf_dir):
+    return neighbours.nearest(table(spark, sf_dir, "embeddings"))
+
+
 def queries():
-    return {"op1_mixing": op1_mixing, "op5_quality": op5_quality, "op7_simhash": op7_simhash, "op8_substring": op8_substring, "op10_token_counts": op10_token_counts}
+    return {"op1_mixing": op1_mixing, "op5_quality": op5_quality, "op7_simhash": op7_simhash, "op8_substring": op8_substring, "op9_neighbours": op9_neighbours, "op10_token_counts": op10_token_counts}
 
 
 def oracle_sql():
