@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import mixing, neighbours, quality, simhash, substring, tokens
+from . import langid, mixing, neighbours, pieces, quality, simhash, substring, tokens, warc
 from .common import table
 
 
@@ -20,10 +20,22 @@ def op1_mixing(spark, sf_dir):
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
+def op2_language(spark, sf_dir):
+    return langid.identify(table(spark, sf_dir, "documents"))
+
+
+def op3_pieces(spark, sf_dir):
+    return pieces.encode(table(spark, sf_dir, "documents"), _tokenizer("piece_bpe_32k.model"))
+
+
 def op5_quality(spark, sf_dir):
     return quality.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op6_warc(spark, sf_dir):
+    return warc.round_trip(table(spark, sf_dir, "pages"))
+
+
 def op7_simhash(spark, sf_dir):
     return simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
@@ -37,7 +49,7 @@ def op9_neighbours(spark, sf_dir):
 
 
 def queries():
-    return {"op1_mixing": op1_mixing, "op5_quality": op5_quality, "op7_simhash": op7_simhash, "op8_substring": op8_substring, "op9_neighbours": op9_neighbours, "op10_token_counts": op10_token_counts}
+    return {"op1_mixing": op1_mixing, "op2_language": op2_language, "op3_pieces": op3_pieces, "op5_quality": op5_quality, "op6_warc": op6_warc, "op7_simhash": op7_simhash, "op8_substring": op8_substring, "op9_neighbours": op9_neighbours, "op10_token_counts": op10_token_counts}
 
 
 def oracle_sql():

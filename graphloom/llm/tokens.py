@@ -30,10 +30,10 @@ class PieceCounter:
     """Lengths of pieces of text; encodes unseen pieces in batches of about batch_bytes, and forgets all
     when more than memo_pieces are known (they are then encoded again)."""
 
-    def __init__(self, tokenizer_path: str, batch_bytes: int = 1 << 18, memo_pieces: int = 1_000_000):
+    def __init__(self, definition: str, batch_bytes: int = 1 << 18, memo_pieces: int = 1_000_000):
         from tokenizers import Tokenizer
 
-        self.tokenizer = Tokenizer.from_file(tokenizer_path)
+        self.tokenizer = Tokenizer.from_str(definition)
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
         self.batch_bytes, self.memo_pieces, self.memo = batch_bytes, memo_pieces, {}
@@ -128,8 +128,11 @@ def count_tokens(
 ) -> DataFrame:
     """key, n_bytes, n_tokens, over_limit for each row of docs; the text itself does not come back."""
 
+    with open(tokenizer_path) as f:
+        definition = docs.sparkSession.sparkContext.broadcast(f.read())
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counter = PieceCounter(tokenizer_path)
+        counter = PieceCounter(definition.value)
         for b in batches:
             texts = pc.fill_null(b.column(1), "")
             n_bytes = pc.cast(pc.binary_length(texts), pa.int64())
