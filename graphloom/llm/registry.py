@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import langid, mixing, neighbours, pieces, quality, simhash, substring, tokens, warc
+from . import langid, linededup, mixing, neighbours, pieces, quality, simhash, substring, tokens, warc
 from .common import table
 
 
@@ -28,6 +28,10 @@ def op3_pieces(spark, sf_dir):
     return pieces.encode(table(spark, sf_dir, "documents"), _tokenizer("piece_bpe_32k.model"))
 
 
+def op4_lines(spark, sf_dir):
+    return linededup.decide(table(spark, sf_dir, "documents"))
+
+
 def op5_quality(spark, sf_dir):
     return quality.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -49,7 +53,7 @@ def op9_neighbours(spark, sf_dir):
 
 
 def queries():
-    return {"op1_mixing": op1_mixing, "op2_language": op2_language, "op3_pieces": op3_pieces, "op5_quality": op5_quality, "op6_warc": op6_warc, "op7_simhash": op7_simhash, "op8_substring": op8_substring, "op9_neighbours": op9_neighbours, "op10_token_counts": op10_token_counts}
+    return {"op1_mixing": op1_mixing, "op2_language": op2_language, "op3_pieces": op3_pieces, "op4_lines": op4_lines, "op5_quality": op5_quality, "op6_warc": op6_warc, "op7_simhash": op7_simhash, "op8_substring": op8_substring, "op9_neighbours": op9_neighbours, "op10_token_counts": op10_token_counts}
 
 
 def oracle_sql():
