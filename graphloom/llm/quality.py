@@ -262,5 +262,7 @@ def keep_good(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str
     stats = cut(statistics(docs, key, text), "statistics")
     rules = fit(stats, labels, key, **options)
     renamed = docs.select(F.struct(*docs.columns).alias("_row"), F.col(key), F.col(text))
-    judged = statistics(renamed, key, text, keep=["_row"]).select("*", *[c.alias(n) for n, c in features().items()])
-    return judged.where(~base_failed() & (rules.fired() == 0)).select("_row.*")
+    # a column that the optimiser may not move keeps it from pushing the filter, and with it every statistic, into the scan
+    held = F.monotonically_increasing_id().alias("_held")
+    judged = statistics(renamed, key, text, keep=["_row"]).select("*", *[c.alias(n) for n, c in features().items()], held)
+    return judged.where((F.col("_held") >= 0) & ~base_failed() & (rules.fired() == 0)).select("_row.*")

@@ -285,7 +285,7 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", wi
     return own.join(every, "fp").select(key, F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text", width: int = 5, budget: int = 3) -> DataFrame:
+def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text", width: int = 3, budget: int = 3) -> DataFrame:
     """docs without the rows that are not the first of their component; its columns stay as they are.
 
     Of repeated rows with the id that stays, one stays. Rows without an id can't be told apart and stay.
