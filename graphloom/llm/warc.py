@@ -141,10 +141,10 @@ def _written(chunk: int | None, segment: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             out: list[bytes] = []
-            for number, url, html, refers_to, kind in zip(*(b.column(c) for c in ("number", "url", "html", "refers_to", "kind"))):
+            for number, url, html, refers_to, kind, sha in zip(*(b.column(c) for c in ("number", "url", "html", "refers_to", "kind", "sha"))):
                 payload = html.cast(pa.binary()).as_py() or b""
-                refers = refers_to.as_py()
-                out += records(number.as_py(), url.as_py(), kind.as_py(), payload, digest(payload), refers, chunk, segment)
+                own = base64.b32encode(bytes.fromhex(sha.as_py())).decode()  # of the full payload, for revisits too
+                out += records(number.as_py(), url.as_py(), kind.as_py(), payload, own, refers_to.as_py(), chunk, segment)
             yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], names=["record"])
 
     return run
@@ -172,6 +172,7 @@ def write(
         F.when(F.col("refers_to").isNull(), F.col("html")).otherwise(F.lit("")).alias("html"),
         "refers_to",
         F.when(F.col("refers_to").isNull(), F.lit("response")).otherwise(F.lit("revisit")).alias("kind"),
+        F.sha1(F.col("html").cast("binary")).alias("sha"),
     )
     told.mapInArrow(_written(chunk, segment), "record binary").select(F.col("record").cast("string").alias("value")).write.option("lineSep", "\r\n").option("maxRecordsPerFile", records_a_file).text(path)
 
