@@ -14,8 +14,10 @@ segment. Repeated rows give repeated results. Extra columns are left out by enco
 
 from __future__ import annotations
 
+import hashlib
 import re
 import struct
+from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -125,7 +127,7 @@ class ModelFile:
 class Pieces:
     """Encoder and decoder of one model; `parity` also asks the sentencepiece library for every new segment."""
 
-    def __init__(self, model: bytes, parity: bool = True, memo_segments: int = 400_000, batch: int = 4096):
+    def __init__(self, model: bytes, parity: bool = True, memo_segments: int = 150_000, batch: int = 2048):
         from tokenizers import Regex, Tokenizer, decoders, models, normalizers, pre_tokenizers
 
         self.file = f = ModelFile.parse(model)
@@ -162,7 +164,8 @@ class Pieces:
 
     def forget(self) -> None:
         self.number: dict[str, int] = {}
-        self.ids: list[np.ndarray] = []
+        # the ids of all known segments in a row, and where each ends
+        self.flat, self.ends = array("i"), array("q", [0])
         self.unlike: set[int] = set()  # segments on which the libraries differ
         self.lossy: set[int] = set()  # segments that do not decode to themselves
 
@@ -189,8 +192,9 @@ class Pieces:
                 for i, want in zip(ask, self.library.encode([part[i][cut:].replace(MARK, " ") for i in ask], num_threads=1)):
                     alike[i] = want == ids[i] or part[i] == MARK
             for s, x, b, same in zip(part, ids, back, alike):
-                at = self.number[s] = len(self.ids)
-                self.ids.append(np.array(x, np.int32))
+                at = self.number[s] = len(self.ends) - 1
+                self.flat.extend(x)
+                self.ends.append(len(self.flat))
                 if not same:
                     self.unlike.add(at)
                 if b != s:
@@ -205,14 +209,12 @@ class Pieces:
         self.learn(list(new))
         get, sizes = self.number.__getitem__, np.array([len(x) for x in split], np.int64)
         at = np.fromiter((get(s) for x in split for s in x), np.int64, int(sizes.sum()))
-        known = np.array([len(x) for x in self.ids], np.int64)
-        n = known[at]
-        flat = np.concatenate(self.ids) if self.ids else np.empty(0, np.int32)
-        begin = np.cumsum(known) - known
-        where = np.arange(n.sum()) + np.repeat(begin[at] - (np.cumsum(n) - n), n)
+        known = np.array(self.ends, np.int64)
+        begin, n = known[at], known[at + 1] - known[at]
+        where = np.arange(n.sum()) + np.repeat(begin - (np.cumsum(n) - n), n)
         ends = np.r_[0, np.cumsum(sizes)]
         offsets = np.r_[0, np.cumsum(n)][ends]
-        ids = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat[where], pa.int32()))
+        ids = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.array(self.flat, np.int32)[where], pa.int32()))
 
         def free_of(bad: set[int]) -> list[bool]:
             if not bad:
@@ -248,9 +250,21 @@ def _batches(texts: list[str], limit: int) -> Iterator[tuple[int, int]]:
         yield start, len(texts)
 
 
+_of_worker: dict[bytes, Pieces] = {}
+
+
+def _pieces(model: bytes) -> Pieces:
+    """One encoder for each Python worker: later tasks take over what it knows, which `memo_segments` bounds."""
+    key = hashlib.sha1(model).digest()
+    if key not in _of_worker:
+        _of_worker.clear()
+        _of_worker[key] = Pieces(model)
+    return _of_worker[key]
+
+
 def _encoder(model, batch_chars: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pieces = Pieces(model.value)
+        pieces = _pieces(model.value)
         for b in batches:
             texts = [t or "" for t in b.column("_text").to_pylist()]
             rest = b.drop_columns(["_text"])
@@ -264,7 +278,7 @@ def _encoder(model, batch_chars: int):
     return run
 
 
-def encode(docs: DataFrame, model_path: str, key: str = "doc_id", text: str = "text", keep: list[str] | None = None, batch_chars: int = 1 << 20) -> DataFrame:
+def encode(docs: DataFrame, model_path: str, key: str = "doc_id", text: str = "text", keep: list[str] | None = None, batch_chars: int = 1 << 18) -> DataFrame:
     """The columns `keep` (by default the key), ids, n_tokens, parity, round_trip for each row."""
     rows = docs.select(*[F.col(c) for c in keep or [key]], F.col(text).cast("string").alias("_text"))
     kinds = ", ".join(f"`{c}` {rows.schema[c].dataType.simpleString()}" for c in rows.columns if c != "_text")
