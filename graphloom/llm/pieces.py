@@ -15,11 +15,14 @@ segment. Repeated rows give repeated results. Extra columns are left out by enco
 from __future__ import annotations
 
 import hashlib
+import os
 import re
 import struct
 from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from itertools import accumulate, chain
+from operator import ne
 
 import numpy as np
 import pyarrow as pa
@@ -127,7 +130,8 @@ class ModelFile:
 class Pieces:
     """Encoder and decoder of one model; `parity` also asks the sentencepiece library for every new segment."""
 
-    def __init__(self, model: bytes, parity: bool = True, memo_segments: int = 150_000, batch: int = 2048):
+    def __init__(self, model: bytes, parity: bool = True, threads: int = 2, memo_segments: int = 150_000, batch: int = 2048):
+        os.environ.setdefault("RAYON_NUM_THREADS", str(threads))  # the library's own threads, as many as an executor gives
         from tokenizers import Regex, Tokenizer, decoders, models, normalizers, pre_tokenizers
 
         self.file = f = ModelFile.parse(model)
@@ -184,31 +188,26 @@ class Pieces:
             part = segments[start : start + self.batch]
             ids = [e.ids for e in self.plain.encode_batch_fast(part, add_special_tokens=False)]
             back = self.plain.decode_batch(ids, skip_special_tokens=False)
-            alike = [True] * len(part)
+            first = len(self.ends) - 1
+            self.number.update(zip(part, range(first, first + len(part))))
+            self.flat.extend(chain.from_iterable(ids))
+            self.ends.extend(accumulate(map(len, ids), initial=self.ends.pop()))
+            self.lossy.update(first + i for i, other in enumerate(map(ne, back, part)) if other)
             if self.library is not None:
                 # a segment that begins with the marker is what the dummy prefix makes of its rest
-                ask = [i for i, s in enumerate(part) if s.startswith(MARK) == self.file.add_dummy_prefix]
                 cut = int(self.file.add_dummy_prefix)
-                for i, want in zip(ask, self.library.encode([part[i][cut:].replace(MARK, " ") for i in ask], num_threads=1)):
-                    alike[i] = want == ids[i] or part[i] == MARK
-            for s, x, b, same in zip(part, ids, back, alike):
-                at = self.number[s] = len(self.ends) - 1
-                self.flat.extend(x)
-                self.ends.append(len(self.flat))
-                if not same:
-                    self.unlike.add(at)
-                if b != s:
-                    self.lossy.add(at)
+                ask = [i for i, s in enumerate(part) if s.startswith(MARK) == self.file.add_dummy_prefix and s != MARK]
+                want = self.library.encode([part[i][cut:].replace(MARK, " ") for i in ask], num_threads=1)
+                self.unlike.update(first + i for i, x in zip(ask, want) if x != ids[i])
 
     def encode(self, texts: list[str]) -> tuple[pa.Array, list[bool], list[bool]]:
         """Ids of each text as a list array, and whether the libraries agree and the text decodes to itself."""
         if len(self.number) > self.memo_segments:
             self.forget()
         split = [self.segments(t) for t in texts]
-        new = {s for x in split for s in x if s not in self.number}
-        self.learn(list(new))
-        get, sizes = self.number.__getitem__, np.array([len(x) for x in split], np.int64)
-        at = np.fromiter((get(s) for x in split for s in x), np.int64, int(sizes.sum()))
+        self.learn(list(set(chain.from_iterable(split)).difference(self.number)))
+        sizes = np.array([len(x) for x in split], np.int64)
+        at = np.fromiter(map(self.number.__getitem__, chain.from_iterable(split)), np.int64, int(sizes.sum()))
         known = np.array(self.ends, np.int64)
         begin, n = known[at], known[at + 1] - known[at]
         where = np.arange(n.sum()) + np.repeat(begin - (np.cumsum(n) - n), n)
