@@ -196,7 +196,7 @@ def _join_runs(block: int, budget: int, rows: int):
 def _join_split(budget: int):
     """For one pair of descendants of a hot trie node: its fingerprints, of side 0 and 1."""
 
-    def run(key, t: pa.Table) -> pa.Table:
+    def run(key, t):  # Spark reads hints, and would want one for the key
         turn, depth, diff = (int(t.column(c)[0].as_py()) for c in ("turn", "depth", "diff"))
         values = t.column("sorted").to_numpy().view(np.uint64) ^ np.uint64(1 << 63)
         order = np.argsort(values, kind="stable")
