@@ -132,8 +132,9 @@ def _block_best(k: int):
             d[entry[part][:, None] == entry[x][None]] = np.inf  # its own entry is added at the end
             n = min(k, d.shape[1])
             at = np.argpartition(d, n - 1, axis=1)[:, :n] if n else np.empty((len(part), 0), int)
-            out_q.append(np.repeat(entry[part], n))
-            out_e.append(entry[x][at].ravel())
+            other = np.isfinite(np.take_along_axis(d, at, 1)).ravel()  # in a short block its own entry is among the n
+            out_q.append(np.repeat(entry[part], n)[other])
+            out_e.append(entry[x][at].ravel()[other])
         return pa.table({"query": np.concatenate(out_q) if out_q else np.empty(0, np.int64), "entry": np.concatenate(out_e) if out_e else np.empty(0, np.int64)})
 
     return run
