@@ -21,7 +21,7 @@ import struct
 from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass, field
-from itertools import accumulate, chain
+from itertools import chain
 from operator import ne
 
 import numpy as np
@@ -123,6 +123,15 @@ class ModelFile:
     def cuts_are_safe(self) -> bool:
         return not any(re.search(f"[^{MARK}]{MARK}", p) for p, _, kind in self.pieces if kind not in (CONTROL, UNKNOWN))
 
+    def enders(self) -> tuple[str, str]:
+        """Characters that no piece has after a letter, and what else they follow in pieces: a text may also be cut before
+        the former, but not after the latter."""
+        pairs = {pair for p, _, kind in self.pieces if kind not in (CONTROL, UNKNOWN) for pair in zip(p, p[1:])}
+        single = {p for p, _, kind in self.pieces if len(p) == 1 and p.isascii() and not p.isalnum() and kind == NORMAL}
+        ends = single - {c for x, c in pairs if x.isalpha()}
+        after = {x for x, c in pairs if c in ends and x not in ends and x != MARK}
+        return "".join(sorted(ends)), "".join(sorted(after))
+
 
 # ---- the rebuilt pipeline -----------------------------------------------------------------------
 
@@ -130,7 +139,7 @@ class ModelFile:
 class Pieces:
     """Encoder and decoder of one model; `parity` also asks the sentencepiece library for every new segment."""
 
-    def __init__(self, model: bytes, parity: bool = True, threads: int = 2, memo_segments: int = 150_000, batch: int = 2048):
+    def __init__(self, model: bytes, parity: bool = True, threads: int = 2, memo_segments: int = 250_000, batch: int = 2048):
         os.environ.setdefault("RAYON_NUM_THREADS", str(threads))  # the library's own threads, as many as an executor gives
         from tokenizers import Regex, Tokenizer, decoders, models, normalizers, pre_tokenizers
 
@@ -157,57 +166,108 @@ class Pieces:
         tail = [decoders.Strip(" ", 1, 0)] if f.add_dummy_prefix else []
         self.full.decoder = decoders.Sequence([decoders.Replace(MARK, " "), decoders.ByteFallback(), decoders.Fuse(), *tail])
         self.plain.decoder = decoders.Sequence([decoders.ByteFallback(), decoders.Fuse()])
-        self.segment = re.compile(f"{MARK}+[^{MARK}]*|[^{MARK}]+") if f.cuts_are_safe() else re.compile("(?s).+")
+        self.safe = f.cuts_are_safe()
+        self.segment, self.carrier = re.compile("(?s).+"), None
+        if self.safe:
+            ends, after = f.enders()
+            stop, rest = re.escape(ends + after), f"(?:[{re.escape(after)}][^ ]*)?" if after else ""
+            body = f"[^ {stop}]*{rest}"
+            self.segment = re.compile(f" +[{stop}]*{body}|[{stop}]+{body}|[^ {stop}]{body}" if stop else " +[^ ]*|[^ ]+")
+            self.carrier = " a"  # stands before a segment that is cut from a word
         self.library = None
         if parity:
             import sentencepiece
 
             self.library = sentencepiece.SentencePieceProcessor(model_proto=model)
+        self.calls = threads
         self.memo_segments, self.batch = memo_segments, batch
+        self.number, self.ends, self.flat, self.unlike, self.lossy = {}, array("q", [0]), array("i"), set(), set()
         self.forget()
 
-    def forget(self) -> None:
-        self.number: dict[str, int] = {}
-        # the ids of all known segments in a row, and where each ends
-        self.flat, self.ends = array("i"), array("q", [0])
-        self.unlike: set[int] = set()  # segments on which the libraries differ
-        self.lossy: set[int] = set()  # segments that do not decode to themselves
+    def forget(self, keep: np.ndarray | None = None) -> None:
+        """Starts anew, but for the segments whose numbers `keep` gives."""
+        keep = np.empty(0, np.int64) if keep is None else keep
+        known = list(self.number) if len(keep) else []  # in the order of their numbers
+        old = np.array(self.ends, np.int64) if len(keep) else np.zeros(1, np.int64)
+        n = old[keep + 1] - old[keep]
+        where = np.arange(n.sum()) + np.repeat(old[keep] - (np.cumsum(n) - n), n)
+        self.number: dict[str, int] = {known[i]: j for j, i in enumerate(keep.tolist())}
+        renumbered = dict(zip(keep.tolist(), range(len(keep))))
+        self.unlike = {renumbered[i] for i in self.unlike if i in renumbered}  # segments on which the libraries differ
+        self.lossy = {renumbered[i] for i in self.lossy if i in renumbered}  # segments that do not decode to themselves
+        # the ids of all known segments in a row, and where each ends; how often each was met
+        self.flat = array("i", np.array(self.flat, np.int32)[where].tobytes())
+        self.ends = array("q", np.r_[0, np.cumsum(n)].astype(np.int64).tobytes())
+        self.met = np.zeros(len(keep), np.int64)
+
+    def make_room(self) -> None:
+        """Beyond memo_segments, what was met but once since the last time goes; if that is not half, all goes."""
+        if len(self.number) > self.memo_segments:
+            often = np.flatnonzero(self.met > 1)
+            self.forget(often if 2 * len(often) <= self.memo_segments else None)
 
     def normalise(self, text: str) -> str:
+        """The text with the dummy prefix; blanks stand for the markers."""
         if self.normalise_first is not None:
             text = self.normalise_first.normalize_str(text)
         if not text:
             return ""
-        return (MARK if self.file.add_dummy_prefix else "") + text.replace(" ", MARK)
+        return (" " if self.file.add_dummy_prefix else "") + text.replace(MARK, " ")
 
     def segments(self, text: str) -> list[str]:
         return self.segment.findall(self.normalise(text))
 
     def learn(self, segments: list[str]) -> None:
+        """Encodes new segments, many in one call of the library as the words of a text, and checks them."""
         for start in range(0, len(segments), self.batch):
             part = segments[start : start + self.batch]
-            ids = [e.ids for e in self.plain.encode_batch_fast(part, add_special_tokens=False)]
-            back = self.plain.decode_batch(ids, skip_special_tokens=False)
-            first = len(self.ends) - 1
+            words = [x.replace(" ", MARK) for x in part]
+            step = -(-len(part) // self.calls)
+            ids, sizes = [], []
+            for e in self.plain.encode_batch([words[i : i + step] for i in range(0, len(part), step)], is_pretokenized=True, add_special_tokens=False):
+                ids += e.ids
+                sizes.append(np.bincount(np.array(e.word_ids, np.int64), minlength=min(step, len(part) - step * len(sizes))))
+            first, n = len(self.ends) - 1, np.concatenate(sizes)
+            ends = np.r_[0, np.cumsum(n)].tolist()
             self.number.update(zip(part, range(first, first + len(part))))
-            self.flat.extend(chain.from_iterable(ids))
-            self.ends.extend(accumulate(map(len, ids), initial=self.ends.pop()))
-            self.lossy.update(first + i for i, other in enumerate(map(ne, back, part)) if other)
+            self.flat.extend(ids)
+            last = self.ends[-1]
+            self.ends.extend([last + x for x in ends[1:]])
+            # one text of all segments first; only if it shows a difference is each looked at
+            if self.plain.decode(ids, skip_special_tokens=False) != "".join(words):
+                back = self.plain.decode_batch([ids[i:j] for i, j in zip(ends[:-1], ends[1:])], skip_special_tokens=False)
+                self.lossy.update(first + i for i, other in enumerate(map(ne, back, words)) if other)
             if self.library is not None:
-                # a segment that begins with the marker is what the dummy prefix makes of its rest
-                cut = int(self.file.add_dummy_prefix)
-                ask = [i for i, s in enumerate(part) if s.startswith(MARK) == self.file.add_dummy_prefix and s != MARK]
-                want = self.library.encode([part[i][cut:].replace(MARK, " ") for i in ask], num_threads=1)
-                self.unlike.update(first + i for i, x in zip(ask, want) if x != ids[i])
+                self.unlike.update(first + i for i in self._differing(part, ids, ends))
+
+    def _differing(self, part: list[str], ids: list[int], ends: np.ndarray) -> list[int]:
+        """The segments that the sentencepiece library encodes otherwise, asked within one text at first."""
+        prefix = self.file.add_dummy_prefix
+        if not (prefix and self.safe):
+            # a segment that begins with a blank is what the dummy prefix makes of its rest
+            ask = [i for i, s in enumerate(part) if s.startswith(" ") == prefix and s != " "]
+            want = self.library.encode([part[i][int(prefix) :] for i in ask], num_threads=1)
+            return [i for i, x in zip(ask, want) if x != ids[ends[i] : ends[i + 1]]]
+        # blanks alone are no text; what does not begin with one follows a carrier
+        ask = [i for i, s in enumerate(part) if s.strip(" ")]
+        held = [part[i] if part[i][0] == " " else self.carrier + part[i] for i in ask]
+        before = self.plain.encode(self.carrier.replace(" ", MARK), add_special_tokens=False).ids
+        mine = [ids[ends[i] : ends[i + 1]] if part[i][0] == " " else before + ids[ends[i] : ends[i + 1]] for i in ask]
+        if self.library.encode("".join(held)[1:], num_threads=1) == list(chain.from_iterable(mine)):
+            return []
+        want = self.library.encode([s[1:] for s in held], num_threads=1)
+        return [i for i, x, y in zip(ask, want, mine) if x != y]
 
     def encode(self, texts: list[str]) -> tuple[pa.Array, list[bool], list[bool]]:
         """Ids of each text as a list array, and whether the libraries agree and the text decodes to itself."""
-        if len(self.number) > self.memo_segments:
-            self.forget()
+        self.make_room()
         split = [self.segments(t) for t in texts]
         self.learn(list(set(chain.from_iterable(split)).difference(self.number)))
         sizes = np.array([len(x) for x in split], np.int64)
         at = np.fromiter(map(self.number.__getitem__, chain.from_iterable(split)), np.int64, int(sizes.sum()))
+        met = np.bincount(at, minlength=len(self.number))
+        met[: len(self.met)] += self.met
+        self.met = met
         known = np.array(self.ends, np.int64)
         begin, n = known[at], known[at + 1] - known[at]
         where = np.arange(n.sum()) + np.repeat(begin - (np.cumsum(n) - n), n)
@@ -222,7 +282,7 @@ class Pieces:
             return (hit[ends[1:]] == hit[ends[:-1]]).tolist()
 
         clean = self.normalise_first is None
-        round_trip = [ok and (clean or self.normalise(t) == MARK + t.replace(" ", MARK)) and MARK not in t for ok, t in zip(free_of(self.lossy), texts)]
+        round_trip = [ok and (clean or self.normalise(t) == " " + t) and MARK not in t for ok, t in zip(free_of(self.lossy), texts)]
         return ids, free_of(self.unlike), round_trip
 
     def decode(self, ids: list[list[int]]) -> list[str]:
@@ -238,15 +298,16 @@ def _shipped(spark: SparkSession, path: str):
         return spark.sparkContext.broadcast(f.read())
 
 
-def _batches(texts: list[str], limit: int) -> Iterator[tuple[int, int]]:
+def _batches(sizes: np.ndarray, limit: int) -> Iterator[tuple[int, int]]:
+    """Runs of texts whose sizes come to the limit."""
     start = size = 0
-    for i, t in enumerate(texts):
-        size += len(t)
+    for i, n in enumerate(sizes.tolist()):
+        size += n
         if size >= limit:
             yield start, i + 1
             start, size = i + 1, 0
-    if start < len(texts):
-        yield start, len(texts)
+    if start < len(sizes):
+        yield start, len(sizes)
 
 
 _of_worker: dict[bytes, Pieces] = {}
@@ -261,14 +322,14 @@ def _pieces(model: bytes) -> Pieces:
     return _of_worker[key]
 
 
-def _encoder(model, batch_chars: int):
+def _encoder(model, batch_bytes: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pieces = _pieces(model.value)
         for b in batches:
-            texts = [t or "" for t in b.column("_text").to_pylist()]
-            rest = b.drop_columns(["_text"])
-            for i, j in _batches(texts, batch_chars):
-                ids, parity, back = pieces.encode(texts[i:j])
+            column = b.column(b.num_columns - 1)
+            rest = b.select(list(range(b.num_columns - 1)))
+            for i, j in _batches(pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False), batch_bytes):
+                ids, parity, back = pieces.encode([t or "" for t in column.slice(i, j - i).to_pylist()])
                 out = rest.slice(i, j - i)
                 for name, x in (("ids", ids), ("n_tokens", pc.list_value_length(ids).cast(pa.int64())), ("parity", pa.array(parity)), ("round_trip", pa.array(back))):
                     out = out.append_column(name, x)
@@ -277,11 +338,12 @@ def _encoder(model, batch_chars: int):
     return run
 
 
-def encode(docs: DataFrame, model_path: str, key: str = "doc_id", text: str = "text", keep: list[str] | None = None, batch_chars: int = 1 << 18) -> DataFrame:
+def encode(docs: DataFrame, model_path: str, key: str = "doc_id", text: str = "text", keep: list[str] | None = None, batch_bytes: int = 1 << 18) -> DataFrame:
     """The columns `keep` (by default the key), ids, n_tokens, parity, round_trip for each row."""
-    rows = docs.select(*[F.col(c) for c in keep or [key]], F.col(text).cast("string").alias("_text"))
-    kinds = ", ".join(f"`{c}` {rows.schema[c].dataType.simpleString()}" for c in rows.columns if c != "_text")
-    return rows.mapInArrow(_encoder(_shipped(docs.sparkSession, model_path), batch_chars), f"{kinds}, ids array<int>, n_tokens long, parity boolean, round_trip boolean")
+    kept = keep or [key]
+    kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in kept)
+    rows = docs.select(*kept, F.col(text).cast("string").alias("_".join(["text", *kept])))  # the last column, by a name that none has
+    return rows.mapInArrow(_encoder(_shipped(docs.sparkSession, model_path), batch_bytes), f"{kinds}, ids array<int>, n_tokens long, parity boolean, round_trip boolean")
 
 
 def decode(encoded: DataFrame, model_path: str, key: str = "doc_id", ids: str = "ids") -> DataFrame:
