@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import functools
 import os
 import tempfile
+import threading
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -19,9 +21,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that every executor sees: spark.checkpoint.dir, or one of our own where it is unset."""
+    """The folder that every executor sees: spark.checkpoint.dir, or one of our own where it is unset and all runs on this machine."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         base = "file://" + os.path.join(tempfile.gettempdir(), "checkpoints", "graphloom")
     if spark.sparkContext.getCheckpointDir() is None:
         spark.sparkContext.setCheckpointDir(base)
@@ -32,11 +36,17 @@ def fresh_path(spark: SparkSession, what: str) -> str:
     return f"{shared_dir(spark)}/graphloom-{what}-{uuid.uuid4().hex}"
 
 
+#: Paths written in each call of a `tidy` function that is under way in this thread.
+_scopes = threading.local()
+
+
 def cut(df: DataFrame, what: str = "cut") -> DataFrame:
     """Write df in the shared folder and read it again: its lineage ends there, lost executors lose nothing."""
     spark = df.sparkSession
     path = fresh_path(spark, what)
     df.write.parquet(path)
+    if getattr(_scopes, "open", None):
+        _scopes.open[-1].append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -46,6 +56,26 @@ def drop_path(spark: SparkSession, path: str) -> None:
     p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
+def tidy(make):
+    """For a function of a DataFrame that returns one: the result is written, then all that was written for it goes."""
+
+    @functools.wraps(make)
+    def run(df: DataFrame, *args, **options) -> DataFrame:
+        if not hasattr(_scopes, "open"):
+            _scopes.open = []
+        _scopes.open.append([])
+        try:
+            out = make(df, *args, **options)
+        finally:
+            mine = _scopes.open.pop()
+        out = cut(out, make.__name__)  # belongs to the caller
+        for path in mine:
+            drop_path(df.sparkSession, path)
+        return out
+
+    return run
+
+
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, tidy
 
 
 def _order(c):
@@ -28,6 +28,7 @@ def _pointers(links: DataFrame) -> DataFrame:
     return least.select("node", F.least(_order(F.col("node")), F.struct(F.col("h"), F.col("other").alias("id")))["id"].alias("to"))
 
 
+@tidy
 def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
     """(node, root) for every node of links (a, b: long); nodes of one component share their root.
 
