@@ -21,10 +21,10 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, cut, global_rank
+from .common import WORD, cut, global_rank, tidy
 
 #: The weights of the sources in order, repeating.
 WEIGHTS = (3.0, 1.0, 2.0)
@@ -137,18 +137,27 @@ def _fly(seed: int):
     return run
 
 
-def mix(
-    docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", weights=WEIGHTS, share: float = 1.5, cap: float = 2.0, seed: int = 7, block: int = 8192
-) -> DataFrame:
-    """key, size, source_size, target, taken (words), copies (times taken) for each row of docs."""
+def sizes(docs: DataFrame, key: str, text: str, source: str) -> DataFrame:
+    """(key, source, size, like: a hash of id, source and text) for each row."""
     size = F.coalesce(F.regexp_count(F.col(text), F.lit(WORD)), F.lit(0)).cast("long")
-    sized = cut(docs.select(F.col(key).alias("key"), F.col(source).alias("source"), size.alias("size")), "sized")
-    targets = source_targets(sized, weights, share, cap)
+    return docs.select(F.col(key).alias("key"), F.col(source).alias("source"), size.alias("size"), F.xxhash64(key, source, text).alias("like"))
+
+
+@tidy
+def _mix(docs: DataFrame, key: str, text: str, source: str, weights, share: float, cap: float, seed: int, block: int) -> DataFrame:
+    """key, source, like, size, source_size, target, taken, copies for each row of docs."""
+    sized = cut(sizes(docs, key, text, source).withColumn("row", F.monotonically_increasing_id()), "sized")
+    targets = source_targets(sized.select("source", "size"), weights, share, cap)
+    # rows that are alike draw by their places too, so that they are not dealt to one block
+    alike = cut(sized.groupBy("like").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("like").alias("_like")), "alike")
+    sized = sized.join(alike, F.col("like") == F.col("_like"), "left").withColumn("salt", F.when(F.col("_like").isNotNull(), F.col("row")).otherwise(F.lit(0))).drop("_like", "row")
     ratio = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
     whole = F.floor(ratio + EDGE)
     t = targets.withColumnRenamed("source", "_source")
     units = sized.join(t, sized["source"].eqNullSafe(t["_source"])).select(
         "key",
+        "source",
+        "like",
         "size",
         "sid",
         "source_size",
@@ -156,7 +165,7 @@ def mix(
         whole.alias("base"),
         F.greatest(ratio - whole, F.lit(0.0)).alias("pi"),
         F.col("n_docs").alias("left"),
-        F.xxhash64("key", "sid", F.lit(seed)).alias("draw"),
+        F.xxhash64("like", "sid", "salt", F.lit(seed)).alias("draw"),
     )
     done, level = [], 0
     while True:
@@ -173,23 +182,36 @@ def mix(
     for more in done[1:]:
         out = out.unionByName(more)
     copies = (F.col("base") + F.col("pi")).cast("long")
-    return out.select(F.col("key").alias(key), "size", "source_size", "target", (F.col("size") * copies).alias("taken"), copies.alias("copies"))
+    return out.select("key", "source", "like", "size", "source_size", "target", (F.col("size") * copies).alias("taken"), copies.alias("copies"))
+
 
+def mix(
+    docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", weights=WEIGHTS, share: float = 1.5, cap: float = 2.0, seed: int = 7, block: int = 8192
+) -> DataFrame:
+    """key, size, source_size, target, taken (words), copies (times taken) for each row of docs."""
+    found = _mix(docs.select(key, text, source), key, text, source, weights, share, cap, seed, block)
+    return found.select(F.col("key").alias(key), "size", "source_size", "target", "taken", "copies")
 
-def mixed(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", **options) -> DataFrame:
-    """docs with each row as often as the mix takes it; its columns stay as they are.
 
-    Rows that share an id are matched in any order: their ids, not the rows, carry the decision. Rows without an
-    id are matched among themselves.
+def mixed(
+    docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", weights=WEIGHTS, share: float = 1.5, cap: float = 2.0, seed: int = 7, block: int = 8192
+) -> DataFrame:
+    """docs with each row as often as the mix takes it; its columns stay as they are, whatever their names.
+
+    A row is known by a hash of its id, source and text. Rows that agree in all share what was decided for them: each gets
+    the same number of copies, and what is left over goes to the first of them.
     """
-    decided = mix(docs, key, text, source, **options)
-    per_id = cut(decided.groupBy(key).agg(F.sum("copies").alias("_copies"), F.count(F.lit(1)).alias("_rows")).withColumnRenamed(key, "_key"), "copies")
-    found = docs.join(per_id, docs[key].eqNullSafe(per_id["_key"]))
-    # ids are nearly always unique; copies of a repeated id go to its rows in equal numbers, the rest by hash
-    even = F.floor(F.col("_copies") / F.col("_rows"))
-    over = F.pmod(F.col("_copies"), F.col("_rows"))
-    more = F.when((F.col("_rows") > 1) & (over > 0), (F.pmod(F.xxhash64(text, source), F.col("_rows")) < over).cast("long")).otherwise(F.lit(0))
-    return found.withColumn("_n", F.explode(F.sequence(F.lit(1), F.greatest(even + more, F.lit(0)) + 1))).where(F.col("_n") <= even + more).select(*[docs[c] for c in docs.columns])
+    decided = _mix(docs.select(key, text, source), key, text, source, weights, share, cap, seed, block)
+    per = cut(decided.groupBy("like").agg(F.sum("copies").alias("copies"), F.count(F.lit(1)).alias("n")), "copies")
+    rows = docs.select(F.struct(*docs.columns).alias("row"), F.xxhash64(key, source, text).alias("of"))
+    # by a merge at every size: rows may be large, and the decisions grow with them
+    met = rows.join(per.where("copies > 0").hint("merge"), F.col("of") == F.col("like"))
+    single = met.where("n = 1").select("row", F.col("copies").alias("times"))
+    place = F.row_number().over(Window.partitionBy("of").orderBy("of"))
+    several = met.where("n > 1").withColumn("place", place)
+    several = several.select("row", (F.floor(F.col("copies") / F.col("n")) + (F.col("place") <= F.col("copies") % F.col("n")).cast("long")).alias("times")).where("times > 0")
+    every = single.unionByName(several)
+    return every.withColumn("time", F.explode(F.sequence(F.lit(1).cast("long"), F.col("times")))).select("row.*")
 
 
 def report(decided: DataFrame) -> DataFrame:

@@ -225,12 +225,11 @@ def fit(stats: DataFrame, labels: DataFrame, key: str = "doc_id", label: str = "
     named = features()
     votes = labels.where(F.col(label).isNotNull()).groupBy(F.col(key).alias("_key")).agg(F.min(label).alias("_label"))
     known = stats.where(~base_failed()).join(votes, F.col(key) == F.col("_key"))
-    sample = (
-        known.select(F.xxhash64(key).alias("h"), (F.col("_label") == 0).alias("bad"), *[c.alias(n) for n, c in named.items()])
-        .orderBy("h", "bad", *named)
-        .limit(fit_rows)
-        .collect()
-    )
+    known = cut(known.select(F.xxhash64(key).alias("h"), (F.col("_label") == 0).alias("bad"), *[c.alias(n) for n, c in named.items()]), "known")
+    # the least hashes, of which tasks send little more than the share that is wanted
+    share = min(1.0, 1.3 * fit_rows / max(known.count(), 1))
+    few = known if share == 1.0 else known.where(F.col("h") < F.lit(int(share * (1 << 64)) - (1 << 63)))
+    sample = few.orderBy("h", "bad", *named).limit(fit_rows).collect()
     rows = [r.asDict() | {"prune": (r["h"] >> 7) % 3 == 0} for r in sample]
     return learn(rows, list(named))
 
@@ -254,15 +253,13 @@ def judge(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
-    """docs without the rows that are rejected; its columns stay as they are.
+    """docs without the rows that are rejected; its columns stay as they are, whatever their names.
 
-    The rules are learned from the statistics of labelled rows, and then applied in the scan of docs: no text is
-    shuffled.
+    Rows are written once with their statistics: labelled ones teach the rules, and the rules are applied to all. No text
+    is shuffled, and none is read twice.
     """
-    stats = cut(statistics(docs, key, text), "statistics")
-    rules = fit(stats, labels, key, **options)
-    renamed = docs.select(F.struct(*docs.columns).alias("_row"), F.col(key), F.col(text))
-    # a column that the optimiser may not move keeps it from pushing the filter, and with it every statistic, into the scan
-    held = F.monotonically_increasing_id().alias("_held")
-    judged = statistics(renamed, key, text, keep=["_row"]).select("*", *[c.alias(n) for n, c in features().items()], held)
-    return judged.where((F.col("_held") >= 0) & ~base_failed() & (rules.fired() == 0)).select("_row.*")
+    rows = docs.select(F.struct(*docs.columns).alias("_row"), F.col(key), F.col(text))
+    stats = cut(statistics(rows, key, text, keep=["_row", key]), "statistics")
+    rules = fit(stats.drop("_row"), labels, key, **options)
+    judged = stats.select("*", *[c.alias(n) for n, c in features().items()])
+    return judged.where(~base_failed() & (rules.fired() == 0)).select("_row.*")
