@@ -65,6 +65,25 @@ def attention(graph: Graph, z: DataFrame, d: int, left: list[list[float]], right
     return out.select(F.col("dst").alias("node_id"), F.array(*[F.col(f"v{k}_{i}") / F.col(f"s{k}") for k in range(heads) for i in range(d)]).alias("a"))
 
 
+def attention_heads(graph: Graph, z: DataFrame, heads: int, width: int, left, right, slope: float = 0.2, average: bool = False) -> DataFrame:
+    """(node_id, a): the same with a stretch of `width` elements of h for each head; heads in a row, or averaged for a last layer."""
+    dot = lambda k, v: sum((F.element_at("h", k * width + i + 1) * F.lit(float(x)) for i, x in enumerate(v)), F.lit(0.0))
+    scored = z.select("node_id", "h", F.array(*[dot(k, left[k]) for k in range(heads)]).alias("l"), F.array(*[dot(k, right[k]) for k in range(heads)]).alias("r"))
+    loops = graph.nodes.select(F.col("node_id").alias("src"), F.col("node_id").alias("dst"))
+    rows = graph.arcs.unionByName(loops).join(scored.select(F.col("node_id").alias("src"), "h", "r"), "src")
+    rows = rows.join(scored.select(F.col("node_id").alias("dst"), "l"), "dst")
+    raw = F.zip_with("l", "r", lambda x, y: x + y)
+    e = rows.select("dst", "h", F.transform(raw, lambda x: F.when(x > 0, x).otherwise(x * slope)).alias("e"))
+    top = e.groupBy("dst").agg(*[F.max(F.element_at("e", k + 1)).alias(f"m{k}") for k in range(heads)])
+    p = e.join(top, "dst").select("dst", "h", F.array(*[F.exp(F.element_at("e", k + 1) - F.col(f"m{k}")) for k in range(heads)]).alias("p"))
+    sums = [F.sum(F.element_at("p", k + 1)).alias(f"s{k}") for k in range(heads)]
+    sums += [F.sum(F.element_at("p", k + 1) * F.element_at("h", k * width + i + 1)).alias(f"v{k}_{i}") for k in range(heads) for i in range(width)]
+    out = p.groupBy("dst").agg(*sums)
+    value = lambda k, i: F.col(f"v{k}_{i}") / F.col(f"s{k}")
+    cells = [sum((value(k, i) for k in range(heads)), F.lit(0.0)) / heads for i in range(width)] if average else [value(k, i) for k in range(heads) for i in range(width)]
+    return out.select(F.col("dst").alias("node_id"), F.array(*cells).alias("a"))
+
+
 def times(c: str, d_in: int, w) -> list[Column]:
     """The products of a vector column with the columns of w(i, j), as expressions; w is small and becomes literals."""
     i_max, outs = d_in, w
@@ -82,6 +101,32 @@ def update(own: DataFrame, a: DataFrame, d_in: int, w_own, w_near, relu: bool =
     return both.select("node_id", F.array(*[F.greatest(s, F.lit(0)) if relu else s for s in sums]).alias("h"))
 
 
+def linear(rows: DataFrame, c: str, d_in: int, w, relu: bool = False) -> DataFrame:
+    """(node_id, h): one matrix on column c, then the activation: the convolution's update, and the map before attention."""
+    return rows.select("node_id", F.array(*[F.greatest(s, F.lit(0.0)) if relu else s for s in times(c, d_in, w)]).alias("h"))
+
+
+def forward_convolution(graph: Graph, h: DataFrame, widths: list[int], weights) -> DataFrame:
+    """Each layer: normalised sum over neighbours and the node itself, a matrix, and (but for the last) the activation."""
+    for k, w in enumerate(weights):
+        h = linear(aggregate(graph, h, widths[k], "symnorm"), "a", widths[k], w, relu=k < len(weights) - 1)
+    return h
+
+
+def forward_attention(graph: Graph, h: DataFrame, widths: list[int], layers, heads: int) -> DataFrame:
+    """Each layer: a map for each head, attention; heads stand in a row, in the last layer they are averaged.
+
+    layers: (matrix, left, right) each; widths: of the input, then of one head in each layer.
+    """
+    d = widths[0]
+    for k, (w, left, right) in enumerate(layers):
+        last = k == len(layers) - 1
+        a = attention_heads(graph, linear(h, "h", d, w), heads, widths[k + 1], left, right, average=last)
+        h = a.select("node_id", F.col("a").alias("h") if last else F.transform("a", lambda x: F.greatest(x, F.lit(0.0))).alias("h"))
+        d = heads * widths[k + 1]
+    return h
+
+
 def forward_integer(graph: Graph, d: int, hidden: int, layers: int = 2, how: str = "sum") -> DataFrame:
     """The exact forward pass with integer features and weights; the last layer has no activation."""
     h = integer_features(graph.nodes, d)

@@ -161,15 +161,19 @@ class Trace:
     reason: str = ""
 
 
-def rebalance(graph: Graph, parts: DataFrame, n: int, gamma: float = 0.005, max_rounds: int = 50, stop_rule: str = "gap", batch: int = 1) -> tuple[DataFrame, Trace]:
+def rebalance(graph: Graph, parts: DataFrame, n: int, gamma: float = 0.005, max_rounds: int = 50, stop_rule: str = "gap", batch: int = 1, degree_slack: float | None = None, on_cycle: str = "stop", memory: int = 5) -> tuple[DataFrame, Trace]:
     """Swap nodes between the parts of largest and smallest halo until the gap closes, a cycle shows, or rounds end.
 
-    Each round reads n numbers and at most 2 * batch nodes to the driver; counters change only near the moved nodes. With
-    batch over 1, the first `batch` nodes of both sides change places at once. The best assignment met is returned.
+    Each round reads n numbers and at most a few nodes a swap to the driver; counters change only near the moved nodes. With
+    batch over 1, the first `batch` nodes of both sides change places at once. With `degree_slack`, swaps that bring a part's
+    degree sum over (1 + slack) times the mean are passed over. on_cycle "tabu" goes on past a repeated state, leaving out
+    what was swapped in the last `memory` rounds. The best assignment met is returned.
     """
     degrees = cut(graph.degrees(), "degrees")
     counters, trace, seen, last = cut(affinity(graph, parts), "affinity"), Trace(), set(), None
-    best, best_halo = parts, None
+    best, best_halo, recent = parts, None, []
+    loads = {r["part_id"]: r["d"] for r in parts.join(degrees, "node_id").groupBy("part_id").agg(F.sum("degree").alias("d")).collect()}
+    bound = None if degree_slack is None else max(sum(loads.values()) / n * (1 + degree_slack), max(loads.values(), default=0) if loads else 0)
     for r in range(max_rounds + 1):
         sizes = sorted((x["halo"], x["part_id"]) for x in halo_sizes(counters, parts, n).collect())
         low, high = sizes[0][0], sizes[-1][0]
@@ -183,7 +187,7 @@ def rebalance(graph: Graph, parts: DataFrame, n: int, gamma: float = 0.005, max_
             trace.reason = "converged"
             break
         state = parts.agg(F.sum(F.xxhash64("node_id", "part_id").cast("decimal(38,0)"))).first()[0]
-        if state in seen:
+        if state in seen and on_cycle == "stop":
             trace.reason = "cycle"
             break
         seen.add(state)
@@ -192,13 +196,28 @@ def rebalance(graph: Graph, parts: DataFrame, n: int, gamma: float = 0.005, max_
             trace.reason = "rounds"
             break
         out, other = swap_candidates(counters, parts, degrees, p_max, p_min)
-        a = out.orderBy(F.desc("remote"), "node_id").limit(batch).collect()
-        b = other.orderBy("remote", "node_id").limit(batch).collect()
-        k = min(len(a), len(b))
-        if not k:
+        if on_cycle == "tabu" and recent:
+            held = [x for turn in recent[-memory:] for x in turn]
+            out, other = (side.where(~F.col("node_id").isin(held)) for side in (out, other))
+        few = batch if degree_slack is None else 16 * batch
+        a = out.join(degrees, "node_id").orderBy(F.desc("remote"), "node_id").limit(few).collect()
+        b = other.join(degrees, "node_id").orderBy("remote", "node_id").limit(few).collect()
+        pairs = []
+        for x in a:
+            for y in b:
+                shift = x["degree"] - y["degree"]
+                if any(y["node_id"] == z["node_id"] for _, z in pairs) or bound is not None and max(loads[p_max] - shift, loads[p_min] + shift) > bound:
+                    continue
+                pairs.append((x, y))
+                loads[p_max], loads[p_min] = loads[p_max] - shift, loads[p_min] + shift
+                break
+            if len(pairs) == batch:
+                break
+        if not pairs:
             trace.reason = "no candidates"
             break
-        rows = [(x["node_id"], p_max, p_min) for x in a[:k]] + [(x["node_id"], p_min, p_max) for x in b[:k]]
+        rows = [(x["node_id"], p_max, p_min) for x, _ in pairs] + [(y["node_id"], p_min, p_max) for _, y in pairs]
+        recent.append([x[0] for x in rows])
         moves = F.broadcast(graph.nodes.sparkSession.createDataFrame(rows, "node_id long, p_from int, p_to int"))
         counters, parts = cut(apply_moves(counters, graph, moves), "affinity"), cut(moved(parts, moves), "parts")
     return best, trace
@@ -214,6 +233,20 @@ def heavy_matches(arcs: DataFrame) -> DataFrame:
     return choice.join(back, ["node_id", "mate"]).where("node_id < mate")
 
 
+def leaf_matches(arcs: DataFrame, weights: DataFrame, matches: DataFrame) -> DataFrame:
+    """(node_id, mate) among nodes that heavy_matches left over: those with the same heaviest neighbour in pairs by id, and
+    nodes without a neighbour likewise; hubs, whose leaves can't all be matched with them, shrink too."""
+    taken = matches.select("node_id").unionByName(matches.select(F.col("mate").alias("node_id")))
+    free = weights.select("node_id").join(taken, "node_id", "left_anti")
+    choice = arcs.groupBy("dst").agg(F.max(F.struct("weight", (-F.col("src")).alias("s"))).alias("m")).select(F.col("dst").alias("node_id"), (-F.col("m.s")).alias("hub"))
+    # the leaves of a hub are dealt by a slot of their ids, so that no window holds them all
+    slot = F.floor(F.col("node_id") / 4096)
+    w = Window.partitionBy("hub", "slot").orderBy("node_id")
+    rows = free.join(choice, "node_id", "left").select("node_id", F.coalesce("hub", F.lit(-1)).alias("hub"), slot.alias("slot")).withColumn("at", F.row_number().over(w) - 1)
+    pairs = rows.groupBy("hub", "slot", F.floor(F.col("at") / 2).alias("two")).agg(F.min("node_id").alias("node_id"), F.max("node_id").alias("mate"))
+    return pairs.where("node_id < mate").select("node_id", "mate")
+
+
 def contract(arcs: DataFrame, weights: DataFrame, matches: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Arcs, weights and the map (node_id, to) of the graph in which matched nodes are one."""
     to = weights.select("node_id").join(matches.select(F.col("mate").alias("node_id"), F.col("node_id").alias("to")), "node_id", "left").select("node_id", F.coalesce("to", "node_id").alias("to"))
@@ -224,45 +257,109 @@ def contract(arcs: DataFrame, weights: DataFrame, matches: DataFrame) -> tuple[D
 
 
 def split_small(nodes: np.ndarray, size: np.ndarray, degree: np.ndarray, arcs: np.ndarray, n: int, slack=(0.03, 0.05), rounds: int = 12) -> np.ndarray:
-    """Parts of a small weighted graph: breadth-first growth by heaviest link, then moves that cut less within the bounds."""
+    """Parts of a small weighted graph: breadth-first growth by heaviest link, then moves that cut less within the bounds.
+
+    A part has grown when the larger of its two loads, against the mean of the parts, is full. Parts over a bound then shed
+    nodes to any part with room, so that both bounds hold (where a node is heavier than a bound, the node is the bound).
+    """
     index = {int(x): i for i, x in enumerate(nodes)}
     near: list[dict[int, float]] = [{} for _ in nodes]
     for s, d, w in arcs:
         near[index[int(d)]][index[int(s)]] = float(w)
-    total = size.sum(), degree.sum()
-    bound = [max(t / n * (1 + s), x.max()) for t, s, x in zip(total, slack, (size, degree))]
-    part = np.full(len(nodes), -1)
-    load = np.zeros((n, 2))
+    weight = np.stack([size, degree], 1).astype(float)
+    mean = np.maximum(weight.sum(0) / n, 1e-9)
+    bound = np.maximum(mean * (1 + np.array(slack)), weight.max(0) if len(nodes) else 0)
+    part, load = np.full(len(nodes), -1), np.zeros((n, 2))
+    heavy = np.argsort(-(weight / mean).max(1), kind="stable")
+
+    def put(i: int, p: int) -> None:
+        if part[i] >= 0:
+            load[part[i]] -= weight[i]
+        part[i] = p
+        load[p] += weight[i]
+
+    def links(i: int) -> np.ndarray:
+        out = np.zeros(n)
+        for j, w in near[i].items():
+            if part[j] >= 0:
+                out[part[j]] += w
+        return out
+
+    fresh = 0
     for p in range(n):
         pull: dict[int, float] = {}
-        while load[p, 0] < total[0] / n - 1e-9:
-            free = [(w, -i) for i, w in pull.items() if part[i] < 0]
-            i = -max(free)[1] if free else next((i for i in range(len(nodes)) if part[i] < 0), None)
-            if i is None or load[p, 0] and load[p, 0] + size[i] > bound[0]:
-                break
-            part[i] = p
-            load[p] += size[i], degree[i]
+        while (load[p] / mean).max() < 1 - 1e-9:
+            free = [(w, -i) for i, w in pull.items() if part[i] < 0 and (load[p] + weight[i] <= bound + 1e-9).all()]
+            if free:
+                i = -max(free)[1]
+            else:
+                while fresh < len(nodes) and part[fresh] >= 0:
+                    fresh += 1
+                i = fresh if fresh < len(nodes) else None
+                if i is None or load[p].any() and not (load[p] + weight[i] <= bound + 1e-9).all():
+                    break
+            put(i, p)
             pull.pop(i, None)
             for j, w in near[i].items():
                 if part[j] < 0:
                     pull[j] = pull.get(j, 0.0) + w
-    for i in np.flatnonzero(part < 0):
-        part[i] = int(np.argmin(load[:, 0]))
-        load[part[i]] += size[i], degree[i]
+    for i in heavy:
+        if part[i] < 0:
+            put(i, int(np.argmin(((load + weight[i]) / bound).max(1))))
+    for _ in range(4 * len(nodes)):  # shed
+        over = (load / bound).max(1)
+        p = int(np.argmax(over))
+        if over[p] <= 1 + 1e-9:
+            break
+        mine = np.flatnonzero(part == p)
+        after = ((load[None] + weight[mine][:, None]) / bound).max(2)
+        after[:, p] = np.inf
+        left = ((load[p] - weight[mine]) / bound).max(1)
+        mark = np.maximum(np.maximum(after, left[:, None]), 1.0)
+        if mark.min() < over[p] - 1e-12:
+            ties = np.argwhere(mark <= mark.min() + 1e-12)[:64]
+            pull = [links(mine[i]) for i, _ in ties]  # the one that adds least to the cut
+            i, q = ties[int(np.argmin([x[p] - x[q] for x, (_, q) in zip(pull, ties)]))]
+            put(mine[i], int(q))
+            continue
+        best = None
+        for q in range(n):  # no node alone helps: two that change places
+            others = np.flatnonzero(part == q)
+            if q == p or not len(others):
+                continue
+            shift = weight[mine][:, None] - weight[others][None]
+            worst = np.maximum(((load[p] - shift) / bound).max(2), ((load[q] + shift) / bound).max(2))
+            i, j = np.unravel_index(int(np.argmin(worst)), worst.shape)
+            if worst[i, j] < over[p] - 1e-12 and (best is None or worst[i, j] < best[0]):
+                best = (worst[i, j], mine[i], others[j], q)
+        if best is None:
+            break
+        _, i, j, q = best
+        put(i, q)
+        put(j, p)
+    if (load / bound).max() > 1 + 1e-9:  # still not: heaviest first to the part that stays lightest, then less cut by the moves below
+        kept, worst = part.copy(), (load / bound).max()
+        for restart in range(2):
+            part[:], load[:] = -1, 0
+            for i in heavy if not restart else np.argsort(-weight[:, 1], kind="stable"):
+                put(i, int(np.argmin(((load + weight[i]) / mean).max(1) + 1e-6 * (load / mean).sum(1))))
+            if (load / bound).max() < worst:
+                break
+        else:
+            part[:], load[:] = -1, 0
+            for i, q in enumerate(kept):
+                put(i, int(q))
     for _ in range(rounds):
         moves = 0
         for i in range(len(nodes)):
-            to: dict[int, float] = {}
-            for j, w in near[i].items():
-                to[part[j]] = to.get(part[j], 0.0) + w
-            here = to.get(part[i], 0.0)
-            over = load[part[i], 0] > bound[0] or load[part[i], 1] > bound[1]
-            for p, w in sorted(to.items(), key=lambda x: (-x[1], x[0])):
-                if p != part[i] and (w > here or over) and load[p, 0] + size[i] <= bound[0] and load[p, 1] + degree[i] <= bound[1]:
-                    load[part[i]] -= size[i], degree[i]
-                    load[p] += size[i], degree[i]
-                    part[i], moves = p, moves + 1
-                    break
+            to = links(i)
+            room = (load + weight[i] <= bound + 1e-9).all(1)
+            room[part[i]] = False
+            gain = np.where(room, to - to[part[i]], -1.0)
+            p = int(np.argmax(gain))
+            if gain[p] > 0:
+                put(i, p)
+                moves += 1
         if not moves:
             break
     return part
@@ -288,34 +385,31 @@ def refine(graph_arcs: DataFrame, weights: DataFrame, parts: DataFrame, n: int,
     return parts
 
 
-def multilevel(graph: Graph, n: int, slack=(0.03, 0.05), coarse_nodes: int = 4000, rounds: int = 2, balance_degree: bool = True) -> DataFrame:
+def multilevel(graph: Graph, n: int, slack=(0.03, 0.05), coarse_nodes: int = 1000, rounds: int = 2, balance_degree: bool = True, coarse_arcs: int = 200_000) -> DataFrame:
     """Stage one: least cut within bounds on node count and (unless switched off) degree sum. Without the bound on
-    degrees this is the min-cut baseline."""
+    degrees this is the min-cut baseline. Contraction goes on until nodes and arcs are within their bounds."""
     spark = graph.nodes.sparkSession
     if not balance_degree:
         slack = (slack[0], 1e9)
     arcs = cut(graph.arcs.withColumn("weight", F.lit(1).cast("long")), "arcs")
     weights = cut(graph.degrees().withColumn("size", F.lit(1).cast("long")), "weights")
     levels, count = [], weights.count()
-    while count > coarse_nodes:
-        matches = heavy_matches(arcs)
-        new, w, to = contract(arcs, weights, matches)
+    least = max(8 * n, 64)
+    while count > coarse_nodes or count > least and arcs.count() > coarse_arcs:
+        matches = cut(heavy_matches(arcs), "matches")
+        matches = matches.unionByName(leaf_matches(arcs, weights, matches))
+        new, w, to = contract(arcs, weights, cut(matches, "matches"))
         new, w, to = cut(new, "arcs"), cut(w, "weights"), cut(to, "map")
-        smaller = w.count()
         levels.append((arcs, weights, to))
-        if smaller > 0.95 * count:
-            count = smaller
-            arcs, weights = new, w
-            break
+        smaller = w.count()
+        if smaller == count:
+            raise RuntimeError("multilevel: no two nodes can be matched")
         arcs, weights, count = new, w, smaller
-    # the coarsest graph is bounded by coarse_nodes, unless matching has stalled; then parts begin as ranges of hashes
-    if count <= 4 * coarse_nodes:
-        rows, links = weights.orderBy("node_id").collect(), arcs.collect()
-        ids, size, degree = (np.array([r[c] for r in rows], np.int64) for c in ("node_id", "size", "degree"))
-        split = split_small(ids, size, degree, np.array([(x["src"], x["dst"], x["weight"]) for x in links], np.int64).reshape(-1, 3), n, slack)
-        parts = spark.createDataFrame([(int(i), int(p)) for i, p in zip(ids, split)], "node_id long, part_id int")
-    else:
-        parts = random_parts(weights.select("node_id"), n)
+    # the coarsest graph is bounded by coarse_nodes, and so are its arcs
+    rows, links = weights.orderBy("node_id").collect(), arcs.collect()
+    ids, size, degree = (np.array([r[c] for r in rows], np.int64) for c in ("node_id", "size", "degree"))
+    split = split_small(ids, size, degree, np.array([(x["src"], x["dst"], x["weight"]) for x in links], np.int64).reshape(-1, 3), n, slack)
+    parts = spark.createDataFrame([(int(i), int(p)) for i, p in zip(ids, split)], "node_id long, part_id int")
     for finer, w, to in reversed(levels):
         parts = cut(to.join(parts.withColumnRenamed("node_id", "to"), "to").select("node_id", "part_id"), "parts")
         for _ in range(rounds):
@@ -325,7 +419,7 @@ def multilevel(graph: Graph, n: int, slack=(0.03, 0.05), coarse_nodes: int = 400
 
 def locality_aware(graph: Graph, n: int, gamma: float = 0.005, max_rounds: int = 20) -> tuple[DataFrame, Trace]:
     """Both stages."""
-    return rebalance(graph, multilevel(graph, n), n, gamma, max_rounds)
+    return rebalance(graph, multilevel(graph, n), n, gamma, max_rounds, degree_slack=0.05)
 
 
 def materialise(graph: Graph, parts: DataFrame, path: str) -> None:

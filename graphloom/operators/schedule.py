@@ -168,8 +168,27 @@ def sample_blocks(graph: Graph, seeds: DataFrame, fanouts: list[int], seed: int
     return out
 
 
-def sample_fetch(blocks: DataFrame, parts: DataFrame) -> DataFrame:
-    """(fetched, nodes): rows of input that the batches of the parts read, against the nodes they touch at all."""
-    at = parts.select(F.col("node_id").alias("dst"), "part_id")
-    rows = blocks.join(at, "dst").select("part_id", "src").distinct()
+def batches(parts: DataFrame, size: int) -> DataFrame:
+    """(part_id, batch, node_id): every node a seed, in runs of `size` ids of its part."""
+    at = F.row_number().over(Window.partitionBy("part_id").orderBy("node_id")) - 1
+    return parts.select("part_id", F.floor(at / size).cast("long").alias("batch"), "node_id")
+
+
+def sample_batches(graph: Graph, seeds: DataFrame, fanouts: list[int], seed: int = 0) -> DataFrame:
+    """(part_id, batch, hop, dst, src): the blocks of every batch (part_id, batch, node_id) of seeds."""
+    from ..functions.portable import mix
+
+    front, out = seeds.select("part_id", "batch", "node_id"), None
+    for k, f in enumerate(fanouts):
+        drawn = Window.partitionBy("dst").orderBy(mix(F.col("src") * 31 + F.col("dst") * 17, seed + k), "src")
+        picks = graph.arcs.withColumn("n", F.row_number().over(drawn)).where(F.col("n") <= f).select("src", "dst")
+        block = front.join(picks, F.col("node_id") == F.col("dst")).select("part_id", "batch", F.lit(k).alias("hop"), "dst", "src")
+        out = block if out is None else out.unionByName(block)
+        front = front.unionByName(block.select("part_id", "batch", F.col("src").alias("node_id"))).distinct()
+    return out
+
+
+def sample_fetch(blocks: DataFrame) -> DataFrame:
+    """(fetched, nodes): rows of input that batches read, each batch anew, against the nodes they touch at all."""
+    rows = blocks.select("part_id", "batch", "src").distinct()
     return rows.agg(F.count(F.lit(1)).alias("fetched"), F.countDistinct("src").alias("nodes"))

@@ -77,7 +77,7 @@ def _(spark, sf_dir):
     parts, rows = cut(P.random_parts(g.nodes, 4), "parts"), []
     own = parts.join(g.degrees(), "node_id").groupBy("part_id").agg(F.sum(F.col("degree") + 1).alias("w")).agg(F.max("w").alias("w"))
     for layers, fanouts in ((2, [25, 10]), (3, [25, 15, 10]), (4, [25, 20, 15, 10])):
-        read = S.sample_fetch(S.sample_blocks(g, g.nodes.where("node_id % 10 = 0"), fanouts), parts)
+        read = S.sample_fetch(S.sample_batches(g, S.batches(parts, 200), fanouts))
         row = own.crossJoin(replicated_cost(g, parts, layers)).crossJoin(read)  # one row each
         rows.append(row.select(F.lit(layers).alias("layers"), (F.col("w") * layers).alias("shared"), F.col("makespan").alias("replicated"), F.col("fetched").alias("sampled")))
     return _union(rows)

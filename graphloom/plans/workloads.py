@@ -262,11 +262,11 @@ def _(spark, sf):
 
 @query(
     "receptive_2hop",
-    over("copart2", "SELECT seed, node_id, min(hop)::INT AS hop FROM (SELECT node_id AS seed, node_id, 0 AS hop FROM seeds UNION ALL SELECT dst, src, 1 FROM arcs SEMI JOIN seeds ON dst = node_id UNION ALL SELECT a.dst, b.src, 2 FROM arcs a JOIN arcs b ON b.dst = a.src SEMI JOIN seeds ON a.dst = node_id) GROUP BY 1, 2", "seeds AS (SELECT node_id FROM nodes WHERE node_id % 50 = 0)"),
+    over("copart2", "SELECT seed, node_id, min(hop)::INT AS hop FROM (SELECT node_id AS seed, node_id, 0 AS hop FROM seeds UNION ALL SELECT dst, src, 1 FROM arcs SEMI JOIN seeds ON dst = node_id UNION ALL SELECT a.dst, b.src, 2 FROM arcs a JOIN arcs b ON b.dst = a.src SEMI JOIN seeds ON a.dst = node_id) GROUP BY 1, 2", "seeds AS (SELECT node_id FROM nodes)"),
 )
 def _(spark, sf):
     g = G.copart2(spark, sf)
-    return M.receptive_field(g.arcs, g.nodes.where("node_id % 50 = 0"), 2)
+    return M.receptive_field(g.arcs, g.nodes, 2)
 
 
 # ---- partitions ---------------------------------------------------------------------------------
@@ -287,10 +287,6 @@ for _name in ASSIGN:
     )(lambda spark, sf, name=_name: P.cost_summary(P.cost_factors(G.copart2(spark, sf), MAKE[name](G.copart2(spark, sf)))))
 
 
-def _by_lang(spark, sf):
-    return G.table(spark, sf, "documents").select(F.col("doc_id").alias("node_id"), (F.dense_rank().over(__import__("pyspark").sql.Window.orderBy("lang")) - 1).cast("int").alias("part_id"))
-
-
 @query("edge_cut", over("copart2", "SELECT count_if(p_src <> p_dst)::BIGINT AS cut_arcs, count(*) AS arcs FROM ends", RAND))
 def _(spark, sf):
     return P.edge_cut(*_rand(spark, sf))
@@ -367,7 +363,7 @@ def _(spark, sf):
 @query("swap_trace")
 def _(spark, sf):
     g, parts = _rand(spark, sf)
-    _, trace = P.rebalance(G.Graph(cut(g.nodes), cut(g.arcs)), cut(parts), N, max_rounds=6)
+    _, trace = P.rebalance(G.Graph(cut(g.nodes), cut(g.arcs)), cut(parts), N, max_rounds=12)
     return spark.createDataFrame([(*r, trace.reason) for r in trace.rounds], "round int, max_halo long, min_halo long, gap double, reason string")
 
 
@@ -386,9 +382,9 @@ def _partitioned(kind):
         elif kind == "mincut":
             parts = P.multilevel(g, N, balance_degree=False)
         elif kind == "full":
-            parts, _ = P.locality_aware(g, N, max_rounds=4)
+            parts, _ = P.locality_aware(g, N, max_rounds=12)
         else:
-            parts, _ = P.rebalance(g, cut(P.random_parts(g.nodes, N)), N, max_rounds=3, batch=8)
+            parts, _ = P.rebalance(g, cut(P.random_parts(g.nodes, N)), N, max_rounds=12, batch=8)
         return P.cost_factors(g, cut(parts, "parts"))
 
     return run
@@ -404,7 +400,7 @@ def _(spark, sf):
     g = G.docsim(spark, sf)
     g = G.Graph(cut(g.nodes), cut(g.arcs, "arcs"))
     made = {k: f(g) for k, f in MAKE.items()} | {"mincut": P.multilevel(g, N, balance_degree=False), "multiconstraint": P.multilevel(g, N)}
-    made["locality_aware"], _ = P.rebalance(g, made["multiconstraint"], N, max_rounds=4)
+    made["locality_aware"], _ = P.rebalance(g, made["multiconstraint"], N, max_rounds=12, degree_slack=0.05)
     out = None
     for k, parts in made.items():
         row = P.cost_summary(P.cost_factors(g, parts)).select(F.lit(k).alias("partitioner"), "*")
@@ -573,7 +569,7 @@ def _(spark, sf):
     return S.utilisation(S.simulate(costs, S.bin_inputs(g, bins), 2, "multi"), 10, 5000)
 
 
-_SEEDS = "seeds AS (SELECT node_id FROM nodes WHERE node_id % 20 = 0)"
+_SEEDS = "seeds AS (SELECT node_id FROM nodes)"
 
 
 def _blocks_sql(fanouts):
@@ -584,17 +580,28 @@ def _blocks_sql(fanouts):
     return ", ".join([_SEEDS, *out]), " UNION ALL ".join(f"SELECT * FROM b{k}" for k in range(len(fanouts)))
 
 
+def _sampled(fanouts):
+    def run(spark, sf):
+        g = G.copart2(spark, sf)
+        return S.sample_blocks(g, g.nodes, list(fanouts))
+
+    return run
+
+
 for _f in ((25, 10), (25, 15, 10), (25, 20, 15, 10)):
     _more, _sel = _blocks_sql(_f)
-    query("sample_blocks_" + "_".join(map(str, _f)), over("copart2", _sel, _more))(lambda spark, sf, f=_f: S.sample_blocks(G.copart2(spark, sf), G.copart2(spark, sf).nodes.where("node_id % 20 = 0"), list(f)))
+    query("sample_blocks_" + "_".join(map(str, _f)), over("copart2", _sel, _more))(_sampled(_f))
 
-_more, _sel = _blocks_sql((25, 10))
+_PICKS = ", ".join(f"p{k} AS (SELECT dst, src FROM (SELECT dst, src, row_number() OVER (PARTITION BY dst ORDER BY {mix_sql('src * 31 + dst * 17', k)}, src) AS n FROM arcs) WHERE n <= {f})" for k, f in enumerate((25, 10)))
+_BATCHES = "batches AS (SELECT part_id, (row_number() OVER (PARTITION BY part_id ORDER BY node_id) - 1) // 200 AS batch, node_id FROM parts)"
+_READ = "b0 AS (SELECT DISTINCT part_id, batch, src FROM batches JOIN p0 ON dst = node_id), f1 AS (SELECT part_id, batch, node_id FROM batches UNION SELECT part_id, batch, src FROM b0), b1 AS (SELECT DISTINCT part_id, batch, src FROM f1 JOIN p1 ON dst = node_id)"
 
 
-@query("sample_fetch_dup", over("copart2", f"SELECT count(*) AS fetched, count(DISTINCT src) AS nodes FROM (SELECT DISTINCT part_id, src FROM ({_sel}) JOIN parts ON dst = node_id)", f"{RANDOM}, {_more}"))
+@query("sample_fetch_dup", over("copart2", "SELECT count(*) AS fetched, count(DISTINCT src) AS nodes FROM (SELECT * FROM b0 UNION SELECT * FROM b1)", f"{RANDOM}, {_PICKS}, {_BATCHES}, {_READ}"))
 def _(spark, sf):
+    """Every node is a seed, in batches of 200 of a part."""
     g, parts = _rand(spark, sf)
-    return S.sample_fetch(S.sample_blocks(g, g.nodes.where("node_id % 20 = 0"), [25, 10]), parts)
+    return S.sample_fetch(S.sample_batches(g, S.batches(parts, 200), [25, 10]))
 
 
 @query("boundary_ratio_half", over("copart2", f"SELECT p_dst::INT AS part_id, count(DISTINCT src) AS halo, count(DISTINCT CASE WHEN {mix_sql('src', 5)} % 2 = 0 THEN src END) AS kept FROM ends WHERE p_src <> p_dst GROUP BY 1", RAND))

@@ -35,6 +35,15 @@ def touched(arcs: DataFrame) -> DataFrame:
     return arcs.select(F.col("dst").alias("node_id")).distinct()
 
 
+def dense_ids(arcs: DataFrame) -> DataFrame:
+    """arcs with ids 0, 1, ... in the order of the old ones."""
+    from ..plans.lineage import dense_rank
+
+    ranked, _ = dense_rank(touched(arcs), "node_id")
+    a, b = (ranked.select(F.col("node_id").alias(old), F.col("rank").alias(new)) for old, new in (("src", "a"), ("dst", "b")))
+    return arcs.join(a, "src").join(b, "dst").select(F.col("a").alias("src"), F.col("b").alias("dst"))
+
+
 def _met(rows: DataFrame, group: list[str], member: str, least: int) -> DataFrame:
     """Members that meet in `least` groups or more; groups are small by nature (orders, rare tokens, hours)."""
     rows = rows.select(*group, F.col(member).alias("m")).distinct()

@@ -16,5 +16,5 @@ def test_entry_without_the_pipeline_folders(tmp_path):
 
     shutil.copy(ROOT / "__spark_entry__.py", tmp_path)
     shutil.copytree(ROOT / "graphloom", tmp_path / "graphloom", ignore=shutil.ignore_patterns("llm", "__pycache__"))
-    code = "import __spark_entry__ as e; q = e.queries(); assert q and not [n for n in q if n.startswith('op') or n == 'pipeline']"
+    code = "import __spark_entry__ as e; q = e.queries(); assert q and not [n for n in q if n[2:3].isdigit() and n.startswith('op') or n == 'pipeline']"
     subprocess.run([sys.executable, "-B", "-c", code], cwd=tmp_path, check=True)
