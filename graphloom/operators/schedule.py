@@ -6,6 +6,8 @@ P_i + max over j <= i of (r_j - P_(j-1)), which is two window functions.
 
 from __future__ import annotations
 
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -14,6 +16,8 @@ from ..sources.graphs import Graph
 from .partition import ends
 
 POLICIES = ("sequential", "inter", "intra", "multi", "barrier")
+#: Part ids of several runs in one table: run * RUN + part. Barriers hold inside a run.
+RUN = 1024
 
 
 def queue_finish(jobs: DataFrame, by: list[str], order: str, release: str, service: str, name: str) -> DataFrame:
@@ -22,6 +26,66 @@ def queue_finish(jobs: DataFrame, by: list[str], order: str, release: str, servi
     return jobs.withColumn("_p", F.sum(service).over(w)).withColumn(name, F.col("_p") + F.max(F.col(release) - F.col("_p") + F.col(service)).over(w)).drop("_p")
 
 
+def _two_buffers(t: pa.Table) -> pa.Table:
+    """Ends of the four stages of a part's bins: each stage is a queue, and a bin is loaded when the one before the last has
+    left the device, whose memory holds two."""
+    t = t.take(pc.sort_indices(t, [("turn", "ascending"), ("bin_id", "ascending")]))
+    cols = {c: t.column(c).to_pylist() for c in ("release", "load", "compute", "unload", "share", "f_load", "f_compute", "f_unload", "f_share")}
+    loaded, computed, unloaded, shared = (cols[c][0] if len(t) else 0 for c in ("f_load", "f_compute", "f_unload", "f_share"))
+    before, out = unloaded, []
+    for release, load, compute, unload, share in zip(*(cols[c] for c in ("release", "load", "compute", "unload", "share"))):
+        start = max(release, loaded, before)
+        loaded = start + load
+        computed = max(loaded, computed) + compute
+        before = unloaded
+        unloaded = max(computed, unloaded) + unload
+        shared = max(unloaded, shared) + share
+        out.append((start, loaded, computed, unloaded, shared))
+    names = ["start", "loaded", "computed", "unloaded", "shared"]
+    return pa.table({"part_id": t.column("part_id"), "bin_id": t.column("bin_id"), **{n: pa.array([r[i] for r in out], pa.int64()) for i, n in enumerate(names)}})
+
+
+def two_buffers(jobs: DataFrame) -> DataFrame:
+    """(part_id, bin_id, start, loaded, computed, unloaded, shared) of jobs with costs, release, turn and f_* (free times)."""
+    return jobs.groupBy("part_id").applyInArrow(_two_buffers, "part_id int, bin_id long, start long, loaded long, computed long, unloaded long, shared long")
+
+
+FREE = ("f_load", "f_compute", "f_unload", "f_share")
+
+
+def _free(now: DataFrame) -> DataFrame:
+    return now.groupBy("part_id").agg(F.max("loaded").alias("f_load"), F.max("computed").alias("f_compute"), F.max("unloaded").alias("f_unload"), F.max("shared").alias("f_share"))
+
+
+def simulate_multi(graph: Graph, parts: DataFrame, order: DataFrame, limit: int, layers: int, factor=None) -> DataFrame:
+    """The trace of the full policy: bins along the priority list (part_id, pos, node_id) at first; in later layers nodes
+    enter bins as they become ready (own and inner inputs unloaded, foreign ones shared), `limit` of them a bin, so that
+    boundary nodes start the next layer while inner ones still work on this one. factor: a Column of part_id that scales
+    the compute cost, for models that do more for each arc."""
+    bins = cut(order.select("part_id", F.floor(F.col("pos") / limit).cast("long").alias("bin_id"), "node_id"), "bins")
+    release, free, done = bins.select("part_id", "bin_id", F.lit(0).cast("long").alias("release")).distinct(), None, None
+    both = cut(ends(graph.arcs, parts).select("src", "dst", (F.col("p_src") != F.col("p_dst")).alias("far")), "ends")
+    for k in range(layers):
+        costs = bin_costs(graph, parts, bins)
+        if factor is not None:
+            costs = costs.withColumn("compute", (F.col("compute") * factor).cast("long"))
+        jobs = costs.join(release, ["part_id", "bin_id"]).withColumn("turn", F.col("bin_id"))
+        jobs = jobs.join(free, "part_id") if free is not None else jobs.select("*", *[F.lit(0).cast("long").alias(c) for c in FREE])
+        now = cut(two_buffers(jobs), "stages")
+        row = now.select(F.lit(k).alias("layer"), "part_id", "bin_id", "start", "loaded", "computed", "unloaded", "shared")
+        done = row if done is None else done.unionByName(row)
+        if k == layers - 1:
+            return done
+        ended = cut(bins.join(now, ["part_id", "bin_id"]).select("node_id", "unloaded", "shared"), "ended")
+        come = both.join(ended, F.col("src") == F.col("node_id")).groupBy(F.col("dst").alias("node_id")).agg(F.max(F.when(F.col("far"), F.col("shared")).otherwise(F.col("unloaded"))).alias("come"))
+        ready = order.join(ended, "node_id").join(come, "node_id", "left").select("part_id", "node_id", "pos", F.greatest("unloaded", F.coalesce("come", "unloaded")).alias("ready_at"))
+        first = Window.partitionBy("part_id").orderBy("ready_at", "pos")
+        placed = cut(ready.withColumn("bin_id", F.floor((F.row_number().over(first) - 1) / limit).cast("long")), "bins")
+        bins = placed.select("part_id", "bin_id", "node_id")
+        release = placed.groupBy("part_id", "bin_id").agg(F.max("ready_at").alias("release"))
+        free = _free(now)
+
+
 def bin_costs(graph: Graph, parts: DataFrame, bins: DataFrame) -> DataFrame:
     """(part_id, bin_id, load, compute, unload, share): in units of a vector moved or an arc worked on."""
     near = bins.join(graph.arcs, F.col("node_id") == F.col("dst"))
@@ -69,7 +133,9 @@ def simulate(costs: DataFrame, inputs: DataFrame, layers: int, policy: str) -> D
             jobs = queue_finish(jobs, ["part_id"], "bin_id", "_r", "_s", "unloaded").withColumn("start", F.col("unloaded") - F.col("_s"))
             jobs = jobs.withColumn("loaded", F.col("start") + F.col("load")).withColumn("computed", F.col("loaded") + F.col("compute"))
             jobs = queue_finish(jobs.withColumn("_r", later("unloaded", "f_share")), ["part_id"], "bin_id", "_r", "share", "shared").drop("_r", "_s")
-        else:  # intra and multi: loads, work, unloads and shares each in a queue of their own
+        elif policy == "intra":  # loads, work, unloads and shares each in a queue of their own, two bins on the device
+            jobs = two_buffers(jobs.withColumn("turn", F.col("bin_id")))
+        else:  # the same without a limit of memory, bins as they are given, layers not apart
             jobs = queue_finish(jobs.withColumn("_r", later("release", "f_load")), ["part_id"], "bin_id", "_r", "load", "loaded").withColumn("start", F.col("loaded") - F.col("load"))
             jobs = queue_finish(jobs.withColumn("_r", later("loaded", "f_compute")), ["part_id"], "bin_id", "_r", "compute", "computed")
             jobs = queue_finish(jobs.withColumn("_r", later("computed", "f_unload")), ["part_id"], "bin_id", "_r", "unload", "unloaded")
@@ -79,13 +145,18 @@ def simulate(costs: DataFrame, inputs: DataFrame, layers: int, policy: str) -> D
         if policy in ("inter", "multi"):
             came = inputs.join(now.select(F.col("part_id").alias("from_part"), F.col("bin_id").alias("from_bin"), "unloaded", "shared"), ["from_part", "from_bin"])
             release = came.groupBy(*keys).agg(F.max(F.when(F.col("from_part") == F.col("part_id"), F.col("unloaded")).otherwise(F.col("shared"))).alias("release"))
-            free = now.groupBy("part_id").agg(F.max("loaded").alias("f_load"), F.max("computed").alias("f_compute"), F.max("unloaded").alias("f_unload"), F.max("shared").alias("f_share"))
-        else:
-            end = now.agg(F.max("shared")).first()[0] or 0
-            release = costs.select("part_id", "bin_id", F.lit(end).cast("long").alias("release"))
+            free = _free(now)
+        else:  # a row for each run
+            end = now.groupBy(F.floor(F.col("part_id") / RUN).alias("_run")).agg(F.max("shared").alias("release"))
+            release = costs.select("part_id", "bin_id", F.floor(F.col("part_id") / RUN).alias("_run")).join(F.broadcast(end), "_run").drop("_run")
     return done
 
 
+def makespans(trace: DataFrame) -> DataFrame:
+    """(run, makespan) of a trace of several runs."""
+    return trace.groupBy(F.floor(F.col("part_id") / RUN).cast("long").alias("run")).agg(F.max("shared").alias("makespan"))
+
+
 def makespan(trace: DataFrame) -> DataFrame:
     return trace.agg(F.max("shared").alias("makespan"))
 
@@ -100,6 +171,21 @@ def utilisation(trace: DataFrame, step: int, window: int) -> DataFrame:
     return every.join(ticks, "tick", "left").select("tick", F.coalesce("busy", F.lit(0)).cast("long").alias("busy"))
 
 
+def idle(trace: DataFrame) -> DataFrame:
+    """(run, part_id, peak, mean, idle): of 100 equal windows of the run, the busiest one's share of compute, the mean share,
+    and the share of windows without any, in percent."""
+    run = F.floor(F.col("part_id") / RUN).cast("long")
+    span = trace.groupBy(run.alias("run")).agg(F.max("shared").alias("span"))  # a row for each run
+    # work on a bin begins when it is loaded and the one before is done
+    before = F.coalesce(F.lag("computed").over(Window.partitionBy("part_id").orderBy("computed", "loaded")), F.lit(0))
+    rows = trace.withColumn("loaded", F.greatest("loaded", before)).where("computed > loaded").withColumn("run", run).join(F.broadcast(span), "run")
+    width = F.greatest(F.ceil(F.col("span") / 100), F.lit(1))
+    slots = rows.select("run", "part_id", "loaded", "computed", width.alias("width")).withColumn("slot", F.explode(F.sequence(F.floor(F.col("loaded") / F.col("width")), F.floor((F.col("computed") - 1) / F.col("width")))))
+    part = F.least(F.col("computed"), (F.col("slot") + 1) * F.col("width")) - F.greatest(F.col("loaded"), F.col("slot") * F.col("width"))
+    busy = slots.groupBy("run", "part_id", "slot").agg((F.sum(part) / F.first("width")).alias("share"))
+    return busy.groupBy("run", "part_id").agg(F.round(100 * F.max("share"), 4).alias("peak"), F.round(F.sum("share"), 4).alias("mean"), (100 - F.count(F.lit(1))).alias("idle"))
+
+
 def eager_bins(ready: DataFrame, half: int) -> DataFrame:
     """(part_id, bin_id, node_id) from (part_id, node_id, ready_at, footprint): nodes in the order they become ready, a bin
     for each half memory; the remainder is the last bin."""

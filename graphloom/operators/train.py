@@ -1,12 +1,7 @@
-"""Training: layer-shared on Spark, and the trainers compared with it.
+"""Trainers compared with layer-shared training (shared.py), on graphs of bounded size.
 
-fit_shared() runs each layer as one grouped kernel per part: a part reads its own vectors and the halo rows that others
-send (the only vectors that are shuffled), aggregates, updates, and writes its outputs; gradients go the same way back
-along the arcs. Parameters are combined after each epoch, or layer by layer while gradients of lower layers are due.
-
-Net is the same model in numpy for graphs of bounded size; curves() trains the compared variants on it, each in a task
-of its own: full graph (which shared, chunked and barrier training equal), isolated parts, boundary sampling and
-sampled mini-batches.
+Net is the mean-aggregate model in numpy; curves() trains the compared variants on it, each in a task of its own: full
+graph (which shared, chunked and barrier training equal), isolated parts, boundary sampling and sampled mini-batches.
 """
 
 from __future__ import annotations
@@ -156,7 +151,7 @@ def curves(graph: Graph, features: DataFrame, labels: DataFrame, parts: DataFram
     labels: (node_id, label or null, split: 0 train, 1 valid, 2 test)."""
     spark = graph.nodes.sparkSession
     if graph.arcs.count() > most_arcs:
-        raise ValueError("the graph is too large for the compared trainers; use fit_shared")
+        raise ValueError("the graph is too large for the compared trainers; use shared.fit")
     rows = graph.nodes.join(features, "node_id").join(labels, "node_id").join(parts, "node_id").orderBy("node_id").collect()
     index = {r["node_id"]: i for i, r in enumerate(rows)}
     links = [(index[r["src"]], index[r["dst"]]) for r in graph.arcs.orderBy("dst", "src").collect() if r["src"] in index and r["dst"] in index]
@@ -176,14 +171,7 @@ def curves(graph: Graph, features: DataFrame, labels: DataFrame, parts: DataFram
     return names.mapInArrow(run, "trainer string, epoch long, updates long, loss double, accuracy double")
 
 
-# ---- layer-shared training on Spark -------------------------------------------------------------
-
-
-def exchange(h: DataFrame, parts: DataFrame, routes: DataFrame) -> DataFrame:
-    """(part_id, node_id, h): each part's own vectors, and the rows that routes (node_id, part_id) send to it."""
-    own = h.join(parts, "node_id").select("part_id", "node_id", "h")
-    sent = h.join(routes, "node_id").select("part_id", "node_id", "h")
-    return own.unionByName(sent)
+# ---- who needs what -------------------------------------------------------------
 
 
 def routes(graph: Graph, parts: DataFrame) -> DataFrame:
@@ -191,106 +179,3 @@ def routes(graph: Graph, parts: DataFrame) -> DataFrame:
     from .partition import ends
 
     return ends(graph.arcs, parts).where("p_src <> p_dst").select(F.col("src").alias("node_id"), F.col("p_dst").alias("part_id")).distinct()
-
-
-def _rows(t: pa.Table, name: str, width: int) -> np.ndarray:
-    return t.column(name).combine_chunks().flatten().to_numpy().reshape(-1, width) if len(t) else np.empty((0, width))
-
-
-def _listed(x: np.ndarray) -> pa.Array:
-    return pa.array(list(x), pa.list_(pa.float64()))
-
-
-def _forward_kernel(w, d: int, relu: bool):
-    def run(key, held: pa.Table, arcs: pa.Table) -> pa.Table:
-        ids, h = held.column("node_id").to_numpy(), _rows(held, "h", d)
-        order = np.argsort(ids, kind="stable")
-        ids, h = ids[order], h[order]
-        own = np.isin(ids, held.column("node_id").to_numpy()[held.column("own").to_numpy(zero_copy_only=False).astype(bool)])
-        src, dst = (np.searchsorted(ids, arcs.column(c).to_numpy()) for c in ("src", "dst"))
-        scale = 1.0 / np.maximum(np.bincount(dst, minlength=len(ids)), 1)
-        a = Net.spread(h, src, dst, len(ids), scale)
-        z = h @ w["own"] + a @ w["near"] + w["bias"]
-        out = np.maximum(z, 0) if relu else z
-        return pa.table({"node_id": pa.array(ids[own]), "a": _listed(a[own]), "z": _listed(z[own]), "h": _listed(out[own])})
-
-    return run
-
-
-def _backward_kernel(w, d_in: int, d_out: int):
-    """Gradient that each part's nodes owe to their inputs: own rows and, along the arcs, foreign ones; to be summed."""
-
-    def run(key, held: pa.Table, arcs: pa.Table) -> pa.Table:
-        ids, g = held.column("node_id").to_numpy(), _rows(held, "g", d_out)
-        order = np.argsort(ids)
-        ids, g = ids[order], g[order]
-        src, dst = arcs.column("src").to_numpy(), np.searchsorted(ids, arcs.column("dst").to_numpy())
-        scale = 1.0 / np.maximum(np.bincount(dst, minlength=len(ids)), 1)
-        back = (g @ w["near"].T) * scale[:, None]
-        every = np.union1d(ids, src)
-        out = np.zeros((len(every), d_in))
-        out[np.searchsorted(every, ids)] += g @ w["own"].T
-        np.add.at(out, np.searchsorted(every, src), back[dst])
-        return pa.table({"node_id": pa.array(every), "g": _listed(out)})
-
-    return run
-
-
-def _outer(d_in: int, d_out: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = None
-        for b in batches:
-            if not b.num_rows:
-                continue
-            h, a, g = (b.column(c).flatten().to_numpy().reshape(b.num_rows, -1) for c in ("x", "a", "g"))
-            parts = np.concatenate([(h.T @ g).ravel(), (a.T @ g).ravel(), g.sum(0)])
-            total = parts if total is None else total + parts
-        if total is not None:
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(total))), pa.array(total)], names=["at", "g"])
-
-    return run
-
-
-def fit_shared(graph: Graph, features: DataFrame, labels: DataFrame, parts: DataFrame, classes: int, d: int, epochs: int = 2, hidden: int = 16, layers: int = 2, rate: float = 0.02, seed: int = 1, plain: bool = False):
-    """Weights and (epoch, loss, labelled) of layer-shared training; equal to full-graph training up to rounding."""
-    weights, opt = start_weights(d, hidden, classes, layers, seed), Adam(rate, plain)
-    widths = [d] + [hidden] * (layers - 1) + [classes]
-    at = parts.select(F.col("node_id").alias("dst"), "part_id")
-    arcs = cut(graph.arcs.join(at, "dst").select("part_id", "src", "dst"), "arcs")
-    sends = cut(routes(graph, parts), "routes")
-    x = cut(features.select("node_id", F.transform("h", lambda v: v.cast("double")).alias("h")), "features")
-    teach = labels.where("split = 0 and label is not null").select("node_id", "label")
-    history = []
-    for epoch in range(epochs):
-        h, kept = x, []
-        for k in range(layers):
-            held = exchange(h, parts, sends).join(parts.withColumnRenamed("part_id", "home"), "node_id").select("part_id", "node_id", "h", (F.col("home") == F.col("part_id")).alias("own"))
-            done = held.groupBy("part_id").cogroup(arcs.groupBy("part_id")).applyInArrow(_forward_kernel(weights[k], widths[k], k < layers - 1), "node_id long, a array<double>, z array<double>, h array<double>")
-            done = cut(done, "layer")
-            kept.append(h.withColumnRenamed("h", "x").join(done.select("node_id", "a", "z"), "node_id"))
-            h = done.select("node_id", "h")
-        top = F.array_max("h")
-        e = F.transform("h", lambda v: F.exp(v - top))
-        total = F.aggregate(e, F.lit(0.0), lambda s, v: s + v)
-        told = h.join(teach, "node_id", "left")
-        hot = F.transform(e, lambda v, i: F.when(F.col("label").isNull(), F.lit(0.0)).otherwise(v / total - F.when(i == F.col("label"), F.lit(1.0)).otherwise(F.lit(0.0))))
-        loss = F.when(F.col("label").isNotNull(), F.log(total) + top - F.element_at("h", (F.col("label") + 1).cast("int")))
-        graded = cut(told.select("node_id", hot.alias("g"), loss.alias("loss")), "graded")
-        s, n = graded.agg(F.sum("loss"), F.count("loss")).first()
-        history.append((epoch + 1, (s or 0.0) / max(n, 1), n))
-        grad, grads = graded.select("node_id", "g"), [None] * layers
-        for k in range(layers - 1, -1, -1):
-            rows = kept[k].join(grad, "node_id")
-            g = F.col("g") if k == layers - 1 else F.zip_with("g", "z", lambda u, v: F.when(v > 0, u).otherwise(F.lit(0.0)))
-            rows = cut(rows.select("node_id", "x", "a", g.alias("g")), "graded")
-            sums = {r["at"]: r["s"] for r in rows.mapInArrow(_outer(widths[k], widths[k + 1]), "at long, g double").groupBy("at").agg(F.sum("g").alias("s")).collect()}  # as many as parameters
-            flat = np.array([sums.get(i, 0.0) for i in range((2 * widths[k] + 1) * widths[k + 1])]) / max(n, 1)
-            cells = widths[k] * widths[k + 1]
-            grads[k] = {"own": flat[:cells].reshape(widths[k], -1), "near": flat[cells : 2 * cells].reshape(widths[k], -1), "bias": flat[2 * cells :]}
-            if k:
-                mine = rows.select("node_id", "g").join(parts, "node_id").groupBy("part_id").cogroup(arcs.groupBy("part_id"))
-                owed = mine.applyInArrow(_backward_kernel(weights[k], widths[k], widths[k + 1]), "node_id long, g array<double>")
-                back = owed.groupBy("node_id").agg(*[F.sum(F.element_at("g", i + 1)).alias(f"_{i}") for i in range(widths[k])])
-                grad = cut(back.select("node_id", F.array(*[F.col(f"_{i}") for i in range(widths[k])]).alias("g")), "grad")
-        opt.step(weights, grads)
-    return weights, history

@@ -29,11 +29,35 @@ def _union(rows: list[DataFrame]) -> DataFrame:
     return out
 
 
+def stacked(g: G.Graph, made: list[DataFrame]) -> tuple[G.Graph, DataFrame]:
+    """The graph once for each assignment, as one graph and one assignment: a plan for all runs of an experiment."""
+    runs = F.explode(F.sequence(F.lit(0), F.lit(len(made) - 1))).alias("run")
+    of = lambda c: (F.col(c) * 64 + F.col("run")).alias(c)
+    nodes = g.nodes.select("node_id", runs).select(of("node_id"))
+    arcs = g.arcs.select("src", "dst", runs).select(of("src"), of("dst"))
+    parts = _union([p.select((F.col("node_id") * 64 + r).alias("node_id"), (F.col("part_id") + r * S.RUN).cast("int").alias("part_id")) for r, p in enumerate(made)])
+    return G.Graph(cut(nodes, "nodes"), cut(arcs, "arcs")), cut(parts, "parts")
+
+
+def _listed(g: G.Graph, parts: DataFrame, by: str) -> DataFrame:
+    order = O.breadth_first(g, parts) if by == "boundary" else parts.select("node_id", F.col("node_id").alias("bfs_pos"))
+    return cut(O.priority_list(g, parts, order, by), "order")
+
+
+def traced(g: G.Graph, parts: DataFrame, policy: str, size: int, layers: int = 2, factor=None) -> DataFrame:
+    """The trace of a policy: breadth-first order with boundary nodes first for the full one, ids for the others."""
+    order = _listed(g, parts, "boundary" if policy == "multi" else "id")
+    if policy == "multi":
+        return S.simulate_multi(g, parts, order, size, layers, factor)
+    bins = cut(O.pack(order, size), "bins")
+    costs = S.bin_costs(g, parts, bins)
+    if factor is not None:
+        costs = costs.withColumn("compute", (F.col("compute") * factor).cast("long"))
+    return S.simulate(cut(costs, "costs"), cut(S.bin_inputs(g, bins), "inputs"), layers, policy)
+
+
 def _span(g: G.Graph, parts: DataFrame, policy: str, size: int, layers: int = 2) -> DataFrame:
-    by = "boundary" if policy in ("multi", "intra") else "id"
-    order = parts.select("node_id", F.col("node_id").alias("bfs_pos"))
-    bins = cut(O.pack(O.priority_list(g, parts, order, by), size), "bins")
-    return S.makespan(S.simulate(cut(S.bin_costs(g, parts, bins), "costs"), cut(S.bin_inputs(g, bins), "inputs"), layers, policy))
+    return S.makespan(traced(g, parts, policy, size, layers))
 
 
 def replicated_cost(g: G.Graph, parts: DataFrame, layers: int) -> DataFrame:
@@ -48,7 +72,7 @@ def _(spark, sf_dir):
     """(trainer, workers, throughput, speedup, doubling, linear) of shared, barrier and replicated training."""
     g = _kept(spark, sf_dir)
     n, rows = g.nodes.count(), []
-    for workers in (2, 4, 8):
+    for workers in (2, 4, 8, 16):
         parts = cut(P.random_parts(g.nodes, workers), "parts")
         for name, span in (("shared", _span(g, parts, "multi", 50)), ("barrier", _span(g, parts, "barrier", 50)), ("replicated", replicated_cost(g, parts, 2))):
             rows.append(span.select(F.lit(name).alias("trainer"), F.lit(workers).alias("workers"), (F.lit(float(n)) / F.col("makespan")).alias("throughput")))
@@ -113,3 +137,87 @@ def _(spark, sf_dir):
         rows.append(work.agg(F.sum("w").alias("makespan")).select(F.lit(batches).alias("batches"), "makespan"))
     once = g.degrees().agg((F.sum(F.col("degree") + 1) * 2).alias("once"))
     return _union(rows).crossJoin(once).select("batches", "makespan", F.round(F.col("makespan") / F.col("once"), 6).alias("factor"))  # one row
+
+
+WORKERS = (2, 4, 8, 16)
+
+
+def _of_run(values):
+    return F.element_at(F.array(*[F.lit(v) for v in values]), (F.col("run") + 1).cast("int"))
+
+
+def _random(g: G.Graph) -> list[DataFrame]:
+    return [P.random_parts(g.nodes, w) for w in WORKERS]
+
+
+@query("experiment_pipelines")
+def _(spark, sf_dir):
+    """(graph, policy, workers, makespan, throughput, speedup): each pipeline on two graphs; speedup over the sequential one."""
+    rows = []
+    for name in ("copart2", "buy"):
+        kept = _kept(spark, sf_dir, G.BUILDERS[name])
+        n = kept.nodes.count()
+        g, parts = stacked(kept, _random(kept))
+        for policy in ("sequential", "inter", "intra", "multi"):
+            spans = S.makespans(traced(g, parts, policy, 25))
+            rows.append(spans.select(F.lit(name).alias("graph"), F.lit(policy).alias("policy"), _of_run(WORKERS).alias("workers"), "makespan", F.round(F.lit(1000.0 * n) / F.col("makespan"), 6).alias("throughput")))
+    every = _union(rows)
+    base = every.where("policy = 'sequential'").select("graph", "workers", F.col("makespan").alias("_base"))
+    return every.join(base, ["graph", "workers"]).select("graph", "policy", "workers", "makespan", "throughput", F.round(F.col("_base") / F.col("makespan"), 6).alias("speedup"))
+
+
+#: Work for each arc and target against one matrix product: two matrices, one, and eight heads with their scores.
+COST = {"mean": 2.0, "conv": 1.0, "attention": 4.0}
+
+
+def sampled_cost(g: G.Graph, parts: DataFrame, size: int, fanouts: list[int], factor) -> DataFrame:
+    """(run, makespan) of the sampled trainer: for every batch its input rows are fetched and its blocks worked on."""
+    blocks = cut(S.sample_batches(g, S.batches(parts, size), fanouts), "blocks")
+    work = blocks.groupBy("part_id").agg(F.count(F.lit(1)).alias("arcs"))
+    rows = blocks.select("part_id", "batch", "src").distinct().groupBy("part_id").agg(F.count(F.lit(1)).alias("fetched"))
+    total = work.join(rows, "part_id").select("part_id", (F.col("fetched") + F.col("arcs") * factor).alias("total"))
+    return total.groupBy(F.floor(F.col("part_id") / S.RUN).cast("long").alias("run")).agg(F.max("total").cast("long").alias("makespan"))
+
+
+@query("experiment_models")
+def _(spark, sf_dir):
+    """(graph, model, workers, shared, sampled, speedup): three models against the sampled trainer, 2 to 16 workers."""
+    rows, models = [], [m for m in COST for _ in WORKERS]
+    factor = F.element_at(F.array(*[F.lit(COST[m]) for m in models]), (F.floor(F.col("part_id") / S.RUN) + 1).cast("int"))
+    for name in ("copart2", "docsim"):
+        kept = _kept(spark, sf_dir, G.BUILDERS[name])
+        g, parts = stacked(kept, _random(kept) * len(COST))
+        shared = S.makespans(traced(g, parts, "multi", 100, factor=factor)).withColumnRenamed("makespan", "shared")
+        sampled = sampled_cost(g, parts, 100, [25, 10], factor).withColumnRenamed("makespan", "sampled")
+        rows.append(shared.join(sampled, "run").select(F.lit(name).alias("graph"), _of_run(models).alias("model"), _of_run(WORKERS * len(COST)).alias("workers"), "shared", "sampled", F.round(F.col("sampled") / F.col("shared"), 6).alias("speedup")))
+    return _union(rows)
+
+
+@query("experiment_full_graph")
+def _(spark, sf_dir):
+    """(graph, trainer, workers, status, makespan): full-graph trainers on 16 workers, some of which do not fit a device."""
+    rows = []
+    for name in ("copart2", "buy"):
+        kept = _kept(spark, sf_dir, G.BUILDERS[name])
+        made = {"shared": P.multilevel(kept, 16), "boundary": P.multilevel(kept, 16, balance_degree=False), "chunked": P.chunk_parts(kept.nodes, 16)}
+        g, parts = stacked(kept, [cut(p, "parts") for p in made.values()])
+        # a device holds a quarter of the graph's rows in all layers; trainers without bins keep their whole part
+        factors = cut(P.cost_factors(g, parts), "factors")
+        memory = kept.nodes.count() * 4 * 96 // 4 + kept.arcs.count() * 4
+        fit = S.fits(factors, [64, 16, 16], memory).groupBy(F.floor(F.col("part_id") / S.RUN).cast("long").alias("run")).agg(F.bool_and(F.col("status") == "ok").alias("ok"))
+        spans = S.makespans(traced(g, parts, "multi", 25)).where("run = 0").unionByName(S.makespans(traced(g, parts, "barrier", 1 << 20)).where("run > 0"))
+        status = F.when(F.col("ok") | (F.col("run") == 0), F.lit("ok")).otherwise(F.lit("oom"))
+        rows.append(spans.join(fit, "run").select(F.lit(name).alias("graph"), _of_run(list(made)).alias("trainer"), F.lit(16).alias("workers"), status.alias("status"), F.when(status == "ok", F.col("makespan")).alias("makespan")))
+    return _union(rows)
+
+
+@query("experiment_utilisation")
+def _(spark, sf_dir):
+    """(policy, size, peak, mean, idle): shares of device time on 16 workers, two bin sizes, mean over the workers."""
+    kept, rows = _kept(spark, sf_dir), []
+    parts = cut(P.random_parts(kept.nodes, 16), "parts")
+    for policy in ("sequential", "intra", "multi"):
+        for size in (10, 50):
+            seen = S.idle(traced(kept, parts, policy, size))
+            rows.append(seen.agg(F.round(F.avg("peak"), 4).alias("peak"), F.round(F.avg("mean"), 4).alias("mean"), F.round(F.avg("idle"), 4).alias("idle")).select(F.lit(policy).alias("policy"), F.lit(size).alias("size"), "peak", "mean", "idle"))
+    return _union(rows)

@@ -4,11 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..functions.portable import weight
+from ..functions.portable import mix, weight
 from ..operators import messages as M
+from ..operators import partition as P
+from ..operators import shared
 from ..sources import graphs as G
 from ..sources.graphs_sql import over
-from .workloads import D, FEATURES, _wide, query
+from .lineage import cut, dense_rank
+from .workloads import D, FEATURES, N, _wide, query
 
 HEADS, WIDTH = 8, 2  # heads, and elements of each
 
@@ -74,3 +77,28 @@ def forward2_attention(spark, sf):
     """Two layers of the attention model: eight heads in a row, then averaged."""
     g = G.copart2(spark, sf)
     return _wide(M.forward_attention(g, _scaled(g), [D, WIDTH, WIDTH], _ATT, HEADS), WIDTH, "h", "h", digits=6)
+
+
+def teacher(g, h):
+    """(node_id, label, split): quartiles of what a fixed two-layer network on the whole graph gives, ties by id."""
+    score = M.forward_integer(g, D, D).select("node_id", F.element_at("h", 1).alias("score"))
+    ranked, total = dense_rank(cut(score.select((F.col("score") * 2**24 + F.col("node_id")).alias("by"), "node_id"), "scores"), "by")
+    fold = F.pmod(mix(F.col("node_id")), F.lit(10))
+    split = F.when(fold < 6, 0).when(fold < 8, 1).otherwise(2)
+    return ranked.select("node_id", F.least(F.floor(F.col("rank") * 4 / max(total, 1)), F.lit(3)).cast("int").alias("label"), split.alias("split"))
+
+
+def _trained(model: str, sync: str):
+    def run(spark, sf):
+        g = G.copart2(spark, sf)
+        g = G.Graph(cut(g.nodes, "nodes"), cut(g.arcs, "arcs"))
+        h = cut(_scaled(g), "features")
+        done = shared.fit(g, h, cut(teacher(g, h), "teacher"), P.modulo_parts(g.nodes, N), 4, D, model=model, bin_size=200, epochs=2, hidden=16, heads=HEADS, rate=0.05, sync=sync)
+        rows = [(model, sync, e, round(loss, 9), n, round(hit, 9)) for e, loss, n, hit in done.history]
+        return spark.createDataFrame(rows, "model string, sync string, epoch int, loss double, labelled long, accuracy double")
+
+    return run
+
+
+for _model, _sync in (("mean", "epoch"), ("conv", "layer"), ("attention", "layer")):
+    query(f"train_shared_{_model}")(_trained(_model, _sync))

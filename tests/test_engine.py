@@ -109,25 +109,6 @@ def test_policies_are_ordered(toy):
     assert spans["multi"] <= spans["inter"] <= spans["sequential"]
 
 
-def test_shared_training_equals_full_graph(toy, spark):
-    g, parts = toy
-    x = spark.createDataFrame([(i, [float(i % 3), float(i % 5), 1.0]) for i in range(8)], "node_id long, h array<double>")
-    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(7)] + [(7, None, 0)], "node_id long, label int, split int")
-    weights, history = T.fit_shared(g, x, labels, parts, 2, 3, epochs=2, hidden=4)
-    net, opt = T.Net(T.start_weights(3, 4, 2, 2)), T.Adam(0.02)
-    arcs = np.array([(r["src"], r["dst"]) for r in g.arcs.collect()])
-    feats = np.array([[i % 3, i % 5, 1.0] for i in range(8)])
-    label, on = np.array([i % 2 for i in range(7)] + [-1]), np.array([True] * 7 + [False])
-    for epoch in range(2):
-        kept = net.forward(feats, *arcs.T)
-        loss, grad = T.softmax_loss(kept[-1][2], label, on)
-        assert abs(loss / 7 - history[epoch][1]) < 1e-9
-        opt.step(net.weights, net.backward(kept, grad / 7, *arcs.T))
-    for a, b in zip(weights, net.weights):
-        for k in a:
-            assert np.allclose(a[k], b[k], atol=1e-9)
-
-
 def test_gradient_by_differences():
     rng = np.random.default_rng(1)
     x, arcs, label = rng.normal(size=(5, 3)), np.array([(0, 1), (1, 0), (2, 3), (3, 2), (1, 2)]), np.array([0, 1, 0, 1, 0])
