@@ -175,7 +175,7 @@ def fitted_window(base: DataFrame, ranks: DataFrame, k: int, probes: int, aim: f
 
 
 def nearest(
-    df: DataFrame, key: str = "vec_id", vector: str = "embedding", every: int = 100, k: int = 10, curves: int = 32, dims: int = 8, bits: int = 7, block: int = 2048, probes: int = 128, aim: float = 0.96, seed: int = 5
+    df: DataFrame, key: str = "vec_id", vector: str = "embedding", every: int = 100, k: int = 10, curves: int = 32, dims: int = 8, bits: int = 7, block: int | None = None, probes: int = 128, aim: float = 0.96, seed: int = 5
 ) -> DataFrame:
     """(query_id, rank, vec_id, score) for the rows whose key is divisible by `every`, against all others."""
     spark = df.sparkSession
@@ -192,14 +192,17 @@ def nearest(
     ranks = global_rank(keyed, ["curve", "key", "entry"], "rank").select("curve", "entry", (F.col("rank") - F.col("curve") * n).alias("rank"))
     ranks = cut(ranks, "ranks")
     window = fitted_window(base, ranks, k, probes, aim)
+    block = block or max(64, min(2048, n // 32))  # a visit should not read much beyond its window
     # queries, by the entry that holds their vector
     asking = cut(vectors.where(F.col("id") % every == 0).join(base.select("v", "entry"), "v").select(F.col("id").alias("query_id"), "entry").distinct(), "asking")
-    asked = asking.select("entry").distinct()
+    asked = cut(asking.select("entry").distinct(), "asked")
+    # the queries that visit a block come in bounded slices, each with the block's entries
+    slices = -(-asked.count() // 4096) or 1
     placed = ranks.join(base.select("entry", "v"), "entry")
-    held = placed.select("curve", F.floor(F.col("rank") / block).alias("block"), F.lit(False).alias("asks"), "entry", "v")
+    held = placed.select("curve", F.floor(F.col("rank") / block).alias("block"), F.explode(F.sequence(F.lit(0), F.lit(slices - 1))).alias("slice"), F.lit(False).alias("asks"), "entry", "v")
     low, high = F.floor(F.greatest(F.col("rank") - window, F.lit(0)) / block), F.floor(F.least(F.col("rank") + window, F.lit(n - 1)) / block)
-    visits = placed.join(asked, "entry").select("curve", F.explode(F.sequence(low, high)).alias("block"), F.lit(True).alias("asks"), "entry", "v")
-    found = held.unionByName(visits).groupBy("curve", "block").applyInArrow(_block_best(k), "query long, entry long")
+    visits = placed.join(asked, "entry").select("curve", F.explode(F.sequence(low, high)).alias("block"), F.pmod(F.xxhash64("entry"), F.lit(slices)).cast("int").alias("slice"), F.lit(True).alias("asks"), "entry", "v")
+    found = held.unionByName(visits).groupBy("curve", "block", "slice").applyInArrow(_block_best(k), "query long, entry long")
     pairs = cut(found.distinct(), "pairs")
     # exact distances on the original vectors; own copies belong to the answers too
     q = base.join(asked, "entry").select(F.col("entry").alias("query"), F.col("v").alias("qv"))
