@@ -16,3 +16,29 @@ def test_bin_limits_follow_the_graph(spark):
     assert O.graph_bin_limits(G.Graph(G.touched(arcs), arcs.where("src < 0")), [64, 16], 1 << 20).first()["node_limit"] == (1 << 19) // 320
     plan = workloads.QUERIES["bin_limits"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().toString()
     assert "lineitem.parquet" in plan
+
+
+def test_coactive_degrees_need_no_arcs(spark, monkeypatch):
+    sf = "/root/testdata/sf0.001"
+    want = {tuple(r) for r in G.coactive(spark, sf).degrees().collect()}
+    # blocks smaller than the users, too
+    for width in (64, 16384):
+        assert {tuple(r) for r in G.coactive_degrees(spark, sf, width).collect()} == want
+    monkeypatch.setattr(G, "_met", None)  # no pairs are made
+    assert workloads.QUERIES["graph_stats_coactive"](spark, sf).count() == 1
+
+
+def test_no_table_stays_from_an_experiment(spark):
+    from graphloom.plans import lineage
+
+    def made():
+        return lineage.cut(spark.range(10)).agg(F.sum("id").alias("n"))
+
+    def tables():
+        root = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(lineage.shared_dir(spark))
+        fs = root.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+        return len(fs.listStatus(root)) if fs.exists(root) else 0
+
+    before = tables()
+    assert lineage.settled(spark, made).first()["n"] == 45
+    assert tables() == before + 1
