@@ -42,3 +42,16 @@ def test_no_table_stays_from_an_experiment(spark):
     before = tables()
     assert lineage.settled(spark, made).first()["n"] == 45
     assert tables() == before + 1
+
+
+def test_arcs_of_a_batch_and_sums_by_place():
+    from graphloom.operators import train
+
+    rng = np.random.default_rng(0)
+    dst, rows = np.sort(rng.integers(0, 30, 200)), rng.normal(size=(200, 3))
+    front = rng.permutation(30)[:7]
+    first = np.searchsorted(dst, np.arange(31))
+    assert np.array_equal(train.arcs_into(first, front), np.flatnonzero(np.isin(dst, front)))
+    want = np.zeros((30, 3))
+    np.add.at(want, dst, rows)
+    assert np.array_equal(train.summed(dst, rows, 30), want)
