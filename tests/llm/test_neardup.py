@@ -57,3 +57,21 @@ def test_crowded_template(spark):
     for r in neardup.near_duplicates(df, pairs_up_to=8).collect():
         got[r["component_id"]].add(r["doc_id"])
     assert dict(got) == {2 * i: {2 * i, 2 * i + 1} for i in range(120)}
+
+
+def test_fingerprints_make_candidates_and_jaccard_decides(spark):
+    """The stage goes through the fingerprints of simhash.py; what they name is verified."""
+    import random
+
+    from graphloom.llm import simhash
+
+    rng = random.Random(5)
+    words = [f"w{i}" for i in range(3000)]
+    base = [rng.choice(words) for _ in range(400)]
+    texts = {0: base, 1: base[:399] + ["x"], 2: [rng.choice(words) for _ in range(400)], 3: ["a"] * 9}
+    fps = {k: simhash.text_fingerprint(" ".join(t).encode(), 5) for k, t in texts.items()}
+    entries = spark.createDataFrame([(k, f - (f >> 63 << 64)) for k, f in fps.items()], "h long, fp long")
+    got = {tuple(r) for r in neardup.alike_fingerprints(entries).collect()}
+    assert (0, 1) in got and not {(0, 2), (1, 2), (0, 3), (1, 3)} & got
+    docs = spark.createDataFrame([(k, " ".join(t)) for k, t in texts.items()], "doc_id long, text string")
+    assert {tuple(r) for r in neardup.near_duplicates(docs).collect()} == {(0, 0), (1, 0), (2, 2), (3, 3)}
