@@ -3,6 +3,8 @@
 A line is compared in lower case, with runs of ASCII white space as one blank and none at its ends. Shingles are over
 characters (code points), not bytes. All lines of a batch lie in one array of code points; a run of lines of some ten
 thousand characters is worked on at a time, so that memory does not depend on the size of a batch.
+
+The queries use linesig.py, which needs no Python on the executors; this form serves tests.
 """
 
 from __future__ import annotations
