@@ -62,3 +62,37 @@ def test_shared_in_bins_equals_one_worker(spark, model, sync, average):
     assert [x[3] for x in got.history] == pytest.approx([x[3] for x in want.history])
     for a, b in zip(got.weights, want.weights):
         assert all(np.allclose(a[k], b[k], atol=1e-9) for k in b)
+
+
+def test_compared_trainers_run_on_spark_in_bins(spark, monkeypatch):
+    from pyspark.sql import DataFrame
+
+    from graphloom.operators import train
+
+    rng, h, src, dst = small(5)
+    n = len(h)
+    label = np.where(np.arange(n) % 5 == 4, -1, rng.integers(0, 3, n))
+    split, part = np.array([0, 0, 2, 0, 1, 0, 2] * 2), np.arange(n) % 3
+    nodes = spark.createDataFrame([(i,) for i in range(n)], "node_id long")
+    graph = Graph(nodes, spark.createDataFrame([*zip(src.tolist(), dst.tolist()), (0, n + 7)], "src long, dst long"))  # an arc to no node
+    features = spark.createDataFrame([(i, h[i].tolist()) for i in range(n)], "node_id long, h array<double>")
+    labels = spark.createDataFrame([(i, None if label[i] < 0 else int(label[i]), int(split[i])) for i in range(n)], "node_id long, label int, split int")
+    parts = spark.createDataFrame([(i, int(part[i])) for i in range(n)], "node_id long, part_id int")
+
+    def no_graph_on_the_driver(*_):
+        raise AssertionError("the graph came to the driver")
+
+    monkeypatch.setattr(DataFrame, "toArrow", no_graph_on_the_driver)
+    train_n = int(((split == 0) & (label >= 0)).sum())
+    got = train.curves(graph, features, labels, parts, 3, epochs=3, hidden=4, rate=0.1, bin_size=2, batch=train_n, fanouts=(99, 99)).collect()
+    by = {k: sorted(r[1:] for r in got if r["trainer"] == k) for k in train.TRAINERS}
+    for kind in ("full", "isolated"):
+        alone = list(train.train_alone(kind, h, src[np.argsort(dst, kind="stable")], np.sort(dst), part, label, split, 3, 4, 3, 0.1))
+        assert np.allclose(by[kind], alone, atol=1e-9), kind
+    # a batch of all nodes with all of their neighbours is the full graph
+    assert np.allclose(by["sampled"], by["full"], atol=1e-9)
+    assert len(by["boundary_half"]) == 3 and not np.allclose(by["boundary_half"], by["full"])
+    # batches of two, two neighbours a hop: a step for each batch
+    few = train.curves(graph, features, labels, parts, 3, epochs=2, hidden=4, rate=0.1, trainers=("isolated", "sampled"), batch=2, fanouts=(2, 1)).collect()
+    assert {(r["epoch"], r["updates"]) for r in few if r["trainer"] == "sampled"} == {(e, e * -(-train_n // 2)) for e in (1, 2)}
+    assert all(np.isfinite(r["loss"]) for r in few)
