@@ -55,3 +55,15 @@ def test_arcs_of_a_batch_and_sums_by_place():
     want = np.zeros((30, 3))
     np.add.at(want, dst, rows)
     assert np.array_equal(train.summed(dst, rows, 30), want)
+
+
+def test_partitions_of_one_graph_share_their_coarsening(spark, monkeypatch):
+    from graphloom.operators import partition as P
+    from graphloom.plans import experiments
+
+    calls = []
+    monkeypatch.setattr(P, "coarsen", lambda g, n, *_, make=P.coarsen: calls.append(n) or make(g, n))
+    monkeypatch.setattr(P, "multilevel", lambda g, n, coarse=None, **_: (P.coarsen(g, n) if coarse is None else None) or P.chunk_parts(g.nodes, n))
+    monkeypatch.setattr(experiments, "traced", lambda g, parts, *_, **__: parts.selectExpr("part_id", "1L as shared"))
+    workloads.QUERIES["experiment_full_graph"](spark, "/root/testdata/sf0.001")
+    assert calls == [16, 16]  # once for each graph
